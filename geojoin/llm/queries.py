@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, mixing
-from .common import documents
+from . import decontamination, mixing, token_files
+from .common import documents, shared_dir
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -23,7 +23,15 @@ def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES = {"op1_mix_sources": op1_mix_sources, "op5_decontaminate": op5_decontaminate}
+def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from geojoin import _tokenizer_assets
+
+    folder = shared_dir(spark, "tokens")
+    token_files.write_shards(documents(spark, sf_dir), folder, _tokenizer_assets.path("word_bpe_49k.json"), end_id=1)
+    return token_files.read_back(spark, folder)
+
+
+QUERIES = {"op1_mix_sources": op1_mix_sources, "op2_token_files": op2_token_files, "op5_decontaminate": op5_decontaminate}
 
 _MIX_SQL = r"""
 WITH d AS (
