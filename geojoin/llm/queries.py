@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, mixing, token_files
+from . import decontamination, mixing, quality, token_files
 from .common import documents, shared_dir
 
 
@@ -31,7 +31,18 @@ def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.read_back(spark, folder)
 
 
-QUERIES = {"op1_mix_sources": op1_mix_sources, "op2_token_files": op2_token_files, "op5_decontaminate": op5_decontaminate}
+def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir).select("doc_id", "text")
+    model = quality.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return quality.score(docs, model).drop("text")
+
+
+QUERIES = {
+    "op1_mix_sources": op1_mix_sources,
+    "op2_token_files": op2_token_files,
+    "op5_decontaminate": op5_decontaminate,
+    "op7_quality_rules": op7_quality_rules,
+}
 
 _MIX_SQL = r"""
 WITH d AS (
