@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, licenses, mixing, quality, token_files
+from . import decontamination, licenses, mixing, quality, secrets, token_files
 from .common import documents, shared_dir
 
 
@@ -41,12 +41,17 @@ def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.digest(licenses.scan(documents(spark, sf_dir)))
 
 
+def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.digest(secrets.findings(documents(spark, sf_dir).select("doc_id", "text"), shared_dir(spark, "ledger")))
+
+
 QUERIES = {
     "op1_mix_sources": op1_mix_sources,
     "op2_token_files": op2_token_files,
     "op4_license_scan": op4_license_scan,
     "op5_decontaminate": op5_decontaminate,
     "op7_quality_rules": op7_quality_rules,
+    "op9_secret_scan": op9_secret_scan,
 }
 
 _MIX_SQL = r"""
