@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -86,3 +87,22 @@ def keep_columns(batch: pa.RecordBatch, names: list[str]) -> list[pa.Array]:
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
+
+
+def hash_bit(col: str, bits: int) -> Column:
+    return F.pmod(F.xxhash64(col), F.lit(1 << bits))
+
+
+def membership(rows: DataFrame, bit: Column, bits: int) -> np.ndarray:
+    """A bit array of ``2**bits`` bits, whatever the input, with the given bits set: a scan drops by it what surely isn't asked for."""
+    at = rows.select(bit.alias("h"))
+    maps = at.groupBy(F.bitmap_bucket_number(F.col("h") + 1).alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(F.col("h") + 1)).alias("m"))
+    out = np.zeros((1 << bits) // 8, dtype=np.uint8)
+    for r in maps.collect():  # 2**bits / 32768 rows at most
+        part, start = np.frombuffer(r["m"], dtype=np.uint8), (r["b"] - 1) * 4096
+        out[start : start + len(part)] = part[: len(out) - start]
+    return out
+
+
+def has_bit(array: np.ndarray, h: np.ndarray) -> np.ndarray:
+    return (array[h >> 3] >> (h & 7).astype(np.uint8)) & 1 == 1

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import lower_space_words, settle, texts
+from .common import has_bit, hash_bit, lower_space_words, membership, settle, texts
 
 _MIX = np.random.default_rng(71).integers(1, 2**63, size=16, dtype=np.uint64) | np.uint64(1)
 #: A bucket with at most so many open pairs is settled at once; a larger one goes on with a star around another node.
@@ -102,32 +102,17 @@ def digests(docs: DataFrame, words_in: int, bands: int, rows: int, seed: int) ->
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n long, node binary, keys array<long>")
 
 
-def _bit(col: str, bits: int):
-    return F.pmod(F.xxhash64(col), F.lit(1 << bits))
-
-
-def _membership(ids: DataFrame, col: str, bits: int) -> np.ndarray:
-    """A bit array of fixed size with the ids' hashes: lets a scan drop what surely isn't asked for before any shuffle."""
-    rows = ids.select(_bit(col, bits).alias("h")).groupBy(F.bitmap_bucket_number(F.col("h") + 1).alias("b"))
-    out = np.zeros((1 << bits) // 8, dtype=np.uint8)
-    for r in rows.agg(F.bitmap_construct_agg(F.bitmap_bit_position(F.col("h") + 1)).alias("m")).collect():  # (1 << bits) / 32768 rows
-        part = np.frombuffer(r["m"], dtype=np.uint8)
-        start = (r["b"] - 1) * 4096
-        out[start : start + min(4096, len(out) - start)] = part[: min(4096, len(out) - start)]
-    return out
-
-
 def full_sets(docs: DataFrame, thin: DataFrame, wanted: DataFrame, words_in: int, filter_bits: int = 24) -> DataFrame:
     """(node, set) of the wanted nodes, one row each; the texts are read again where they lie and never shuffled."""
     one = thin.join(wanted, "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("doc_id"))
     one = settle(one, "wanted")
-    bits = docs.sparkSession.sparkContext.broadcast(_membership(one, "doc_id", filter_bits))
-    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", _bit("doc_id", filter_bits).alias("h"))
+    bits = docs.sparkSession.sparkContext.broadcast(membership(one, hash_bit("doc_id", filter_bits), filter_bits))
+    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", hash_bit("doc_id", filter_bits).alias("h"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             h = batch.column(2).to_numpy(zero_copy_only=False)
-            some = batch.filter(pa.array((bits.value[h >> 3] >> (h & 7).astype(np.uint8)) & 1 == 1))
+            some = batch.filter(pa.array(has_bit(bits.value, h)))
             node, sets = [], []
             for text in texts(some):
                 s = shingles(text, words_in)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, licenses, mixing, neardup, quality, secrets, token_files
+from . import decontamination, licenses, mixing, neardup, quality, repeats, secrets, token_files
 from .common import documents, shared_dir
 
 
@@ -49,6 +49,10 @@ def op8_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.groups(documents(spark, sf_dir).select("doc_id", "text"), percent=85)
 
 
+def op10_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.remove_repeats(documents(spark, sf_dir))
+
+
 QUERIES = {
     "op1_mix_sources": op1_mix_sources,
     "op2_token_files": op2_token_files,
@@ -57,6 +61,7 @@ QUERIES = {
     "op7_quality_rules": op7_quality_rules,
     "op8_near_duplicates": op8_near_duplicates,
     "op9_secret_scan": op9_secret_scan,
+    "op10_repeated_bytes": op10_repeated_bytes,
 }
 
 _MIX_SQL = r"""
