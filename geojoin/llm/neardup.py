@@ -234,3 +234,22 @@ def groups(docs: DataFrame, percent: int = 85, words_in: int = 5, bands: int = 3
     out = thin.select("doc_id", "n", "node").join(by_node, "node", "left")
     own = F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id"), F.col("doc_id").eqNullSafe(own).alias("kept"))
+
+
+def keep_one(docs: DataFrame, **how: int) -> DataFrame:
+    """The documents, all columns, without those that ``groups`` doesn't keep. Only texts that may have to go are shuffled."""
+    gone = settle(groups(docs, **how).filter("NOT kept").select(F.col("doc_id").alias("_gone")).distinct(), "gone")
+    bits = docs.sparkSession.sparkContext.broadcast(membership(gone, hash_bit("_gone", 24), 24))
+    names = docs.columns
+    rows = docs.select(F.struct(*names).alias("_row"), F.col("doc_id").cast("long").alias("_id"))
+    rows = rows.withColumn("_h", hash_bit("_id", 24))
+
+    def part(asked: bool) -> DataFrame:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                yield batch.filter(pa.array(has_bit(bits.value, batch.column(2).to_numpy(zero_copy_only=False)) == asked))
+
+        return rows.mapInArrow(run, rows.schema)
+
+    maybe = part(True).join(gone, F.col("_id") == F.col("_gone"), "left_anti")
+    return part(False).union(maybe).select("_row.*")
