@@ -20,7 +20,6 @@ import struct
 import uuid
 import zlib
 from collections.abc import Iterator
-from itertools import repeat
 from typing import Any
 
 import numpy as np
@@ -30,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import texts
+from .common import lower_ascii, texts
 
 _MAGIC = b"TOKIDX01"
 _GAMMA, _LEVELS = 1.5, 24
@@ -143,39 +142,78 @@ def open_store(uri: str) -> tuple[pafs.FileSystem, str]:
 
 
 class WordEncoder:
-    """Ids of texts by a tokenizer whose pre-tokenizer drops white space: what stands between blanks is encoded once and remembered.
+    """Ids of texts by a tokenizer whose pre-tokenizer drops white space and which lower-cases: what stands between blanks is encoded
+    once, in lower case (A-Z), and remembered. A full stop or comma after an ASCII letter or digit is a piece of its own.
 
-    Texts in which a special token's string could occur are encoded as a whole.
+    Texts in which a special token's string could occur are encoded as a whole. Two generations of pieces are remembered: frequent ones
+    move on to the younger, the elder is forgotten when the younger is full.
     """
 
-    def __init__(self, path: str, end_id: int | None, remember: int = 400_000) -> None:
+    def __init__(self, path: str, end_id: int | None, remember: int = 300_000) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.known, self.remember = Tokenizer.from_file(path), {b"": b""}, remember
+        self.tokenizer, self.remember = Tokenizer.from_file(path), remember
+        self.young: dict[bytes, bytes] = {b"": b""}
+        self.old: dict[bytes, bytes] = {}
         self.end = b"" if end_id is None else np.array([end_id], dtype="<u4").tobytes()
         self.special = [x.content.encode() for x in self.tokenizer.get_added_tokens_decoder().values()]
+        vocab = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.closes = np.zeros(max(vocab.values()) + 1, dtype=bool)
+        self.closes[[k for w, k in vocab.items() if w.endswith("</w>")]] = True
 
-    def _learn(self, pieces: list[bytes]) -> None:
-        if len(self.known) + len(pieces) > self.remember:
-            self.known = {b"": b""}
+    def _one_by_one(self, pieces: list[bytes]) -> list[bytes]:
         got = self.tokenizer.encode_batch_fast([p.decode() for p in pieces], add_special_tokens=False)
-        self.known.update(zip(pieces, (np.array(e.ids, dtype="<u4").tobytes() for e in got), strict=True))
+        return [np.array(e.ids, dtype="<u4").tobytes() for e in got]
+
+    def _encode_pieces(self, pieces: list[bytes]) -> list[bytes]:
+        """Ids of each piece. Pieces of letters alone are one pre-token each: they go in one call and are told apart by word ends."""
+        plain = [k for k, p in enumerate(pieces) if p.decode().isalpha()]
+        out: list[bytes | None] = [None] * len(pieces)
+        ids = np.array(self.tokenizer.encode(b" ".join([pieces[k] for k in plain]).decode(), add_special_tokens=False).ids, dtype="<u4")
+        ends = np.flatnonzero(self.closes[ids]) + 1
+        if len(ends) == len(plain):
+            raw, a = ids.tobytes(), 0
+            for k, b in zip(plain, (ends * 4).tolist(), strict=True):
+                out[k] = raw[a:b]
+                a = b
+        rest = [k for k, x in enumerate(out) if x is None]
+        for k, x in zip(rest, self._one_by_one([pieces[k] for k in rest]), strict=True):
+            out[k] = x
+        return out
+
+    def _learn(self, pieces: set[bytes]) -> None:
+        if len(self.young) > self.remember:
+            self.old, self.young = self.young, {b"": b""}
+        stems, new = {}, []
+        for p in pieces:
+            had = self.old.get(p)
+            if had is not None:
+                self.young[p] = had
+            elif p[-1] in b".," and p[-2:-1].isalnum():
+                stems[p] = p[:-1]
+            else:
+                new.append(p)
+        new += {s for s in (*stems.values(), *(p[-1:] for p in stems)) if s not in self.young and s not in pieces}
+        if new:
+            self.young.update(zip(new, self._encode_pieces(new), strict=True))
+        while stems:  # a stem can have a stem itself: "a.b," or "1,2."
+            ready = {p: self.young[s] + self.young[p[-1:]] for p, s in stems.items() if s in self.young and p[-1:] in self.young}
+            self.young.update(ready)
+            stems = {p: s for p, s in stems.items() if p not in ready}
 
     def encode(self, text: bytes) -> bytes:
         if any(s in text for s in self.special):
             ids = self.tokenizer.encode(text.decode(), add_special_tokens=False).ids
             return np.array(ids, dtype="<u4").tobytes() + self.end
-        pieces = text.replace(b"\n", b" ").split(b" ")
-        found = list(map(self.known.get, pieces))
+        pieces = lower_ascii(text).replace(b"\n", b" ").split(b" ")
+        found = list(map(self.young.get, pieces))
         if None in found:
-            self._learn(list({p for p, f in zip(pieces, found, strict=True) if f is None}))
-            if len(self.known) < len(pieces):  # what was known before may be forgotten
-                self._learn([p for p in set(pieces) if p not in self.known])
-            found = list(map(self.known.get, pieces))
-            if None in found:
-                self._learn(list({p for p, f in zip(pieces, found, strict=True) if f is None}))
-                found = list(map(self.known.__getitem__, pieces))
+            self._learn({p for p, f in zip(pieces, found, strict=True) if f is None})
+            found = list(map(self.young.get, pieces))
+            if None in found:  # a new generation has begun meanwhile
+                self._learn({p for p, f in zip(pieces, found, strict=True) if f is None})
+                found = list(map(self.young.__getitem__, pieces))
         return b"".join(found) + self.end
 
 
