@@ -1 +1 @@
-""""""
+"""Column functions: reproducible draws, statistics."""

@@ -1 +1 @@
-""""""
+"""Weights, samplers, baselines, measures and the relational operators around them."""

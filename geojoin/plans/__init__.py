@@ -1 +1 @@
-""""""
+"""Join chains and schedules."""

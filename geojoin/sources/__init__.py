@@ -1 +1 @@
-""""""
+"""Reading, writing, and dealing tables out over sites."""

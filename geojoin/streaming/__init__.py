@@ -1 +1 @@
-""""""
+"""Weights over streams."""
