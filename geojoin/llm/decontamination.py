@@ -163,20 +163,22 @@ def _cut(text: bytes, spans: list[dict]) -> str:
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, mode: str = "spans", width: int = 10) -> DataFrame:
     """The documents without what the benchmark holds: ``spans`` cuts the hit words out of the texts, ``documents`` drops hit documents."""
-    found = find_hits(docs, benchmark, width)
+    names = docs.columns
+    rows = docs.select(F.struct(*names).alias("_row"), F.col("text"))  # so that no column of the documents is replaced
+    found = find_hits(rows, benchmark, width)
     if mode == "documents":
-        return found.filter(F.size("hit_spans") == 0).select(*docs.columns)
+        return found.filter(F.size("hit_spans") == 0).select("_row.*")
     if mode != "spans":
         raise ValueError(f"mode is spans or documents, not {mode!r}")
-    names, at = docs.columns, docs.columns.index("text")
+    at = names.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            cols = keep_columns(batch, names)
+            cols = batch.column(batch.schema.get_field_index("_row")).flatten()
             spans = batch.column(batch.schema.get_field_index("hit_spans")).to_pylist()
             if any(spans):
                 own = cols[at].to_pylist()
                 cols[at] = pa.array([_cut(x.encode(), s) if s else x for x, s in zip(own, spans, strict=True)], cols[at].type)
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return found.mapInArrow(run, docs.schema)
+    return found.select("_row", "hit_spans").mapInArrow(run, docs.schema)

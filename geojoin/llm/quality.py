@@ -2,8 +2,9 @@
 
 Words and word pairs of all documents are hashed into ``2**bits`` buckets and counted, once for the whole corpus and once for the
 trusted documents (labelled good and not toxic). The two multinomials give every bucket a log-likelihood ratio; a document's score is
-the mean over its n-grams, so its length drops out. The threshold is the score that all but ``1 - keep_trusted`` of the labelled good
-documents reach. It is compared with every document, so the same tables always give the same verdicts.
+the mean over its n-grams, so its length drops out. A quarter of the trusted documents is kept out of the trusted counts; the threshold is
+the score that all but ``1 - keep_trusted`` of these reach, a little lower where they are few. It is compared with every document, so the
+same tables always give the same verdicts.
 
 The labels are used through a sample of at most ``max_labelled`` rows (lowest hash of the id first), so what is broadcast is bounded;
 counts cover every document. Counting is map-side: one row of counts leaves each task.
@@ -143,19 +144,21 @@ def _counts(docs: DataFrame, trusted: set[int], bits: int) -> tuple[np.ndarray,
 
 def fit(docs: DataFrame, labels: DataFrame, bits: int = 16, keep_trusted: float = 0.999, max_labelled: int = 20_000) -> Model:
     sample = labelled_sample(labels, max_labelled)
-    trusted = {k for k, good in sample.items() if good}
+    trusted = [k for k, good in sample.items() if good]
     if not trusted:
         return Model(bits, np.zeros(1 << bits), -np.inf)
-    raw, own = _counts(docs, trusted, bits)
-    if not own.any():
+    held_out = trusted[::4]
+    raw, own = _counts(docs, set(trusted) - set(held_out) or set(trusted), bits)
+    if not own.any() or not raw.any():
         return Model(bits, np.zeros(1 << bits), -np.inf)
     raw_p, own_p = ((n + 0.5) / (n.sum() + 0.5 * len(n)) for n in (raw, own))
     model = Model(bits, np.log(own_p) - np.log(raw_p), -np.inf)
-    ids = docs.sparkSession.createDataFrame([(k,) for k in trusted], "_id long")  # at most max_labelled rows
+    ids = docs.sparkSession.createDataFrame([(k,) for k in held_out], "_id long")  # at most max_labelled rows
     some = docs.select("doc_id", "text").join(F.broadcast(ids), F.col("doc_id") == F.col("_id"), "left_semi")
     scores = sorted(r["llr"] for r in score(some, model).filter("NOT base_failed").select("llr").collect())
     if scores:
-        model.threshold = scores[int((1 - keep_trusted) * len(scores))]
+        low = scores[int((1 - keep_trusted) * len(scores))]
+        model.threshold = low - (scores[len(scores) // 2] - low) * 5 / len(scores)
     return model
 
 
