@@ -11,8 +11,8 @@ from ..functions.stats import chi2_pvalue, intervals_overlap, mean_interval
 def chi_square_cells(sample_keys: DataFrame, key_weights: DataFrame, size: int, least: float = 5.0) -> DataFrame:
     """(cell, observed, expected): the sampled count of each key against size * w_k / W; keys expected fewer than ``least`` times are one
     pooled cell, '*'. sample_keys: k of each draw; key_weights: (k, w) of the table the keys are of."""
-    total = key_weights.agg(F.sum("w").cast("double").alias("W"))  # one row
-    expected = key_weights.crossJoin(F.broadcast(total)).select("k", (F.lit(float(size)) * F.col("w").cast("double") / F.col("W")).alias("expected"))
+    total = key_weights.agg(F.sum("w").cast("double").alias("all_w"))  # one row
+    expected = key_weights.crossJoin(F.broadcast(total)).select("k", (F.lit(float(size)) * F.col("w").cast("double") / F.col("all_w")).alias("expected"))
     got = sample_keys.groupBy("k").agg(F.count("*").alias("observed"))
     both = expected.join(got, "k", "left").withColumn("observed", F.coalesce("observed", F.lit(0)))
     cell = F.when(F.col("expected") >= least, F.col("k").cast("string")).otherwise(F.lit("*"))

@@ -118,8 +118,10 @@ def traffic(timed_ledger: DataFrame, normalise: str | None = None) -> DataFrame:
 
 
 def rollup(ledger: DataFrame) -> DataFrame:
-    """Bytes by method, phase and site, with subtotals (null)."""
-    return ledger.rollup("method", "phase", "site").agg(F.sum("n_rows").alias("n_rows"), F.sum("n_bytes").alias("n_bytes"))
+    """Rows and bytes by method, phase and site, with subtotals ('*' and site -1)."""
+    out = ledger.rollup("method", "phase", "site").agg(F.sum("n_rows").alias("n_rows"), F.sum("n_bytes").alias("n_bytes"))
+    name = lambda c: F.coalesce(c, F.lit("*")).alias(c)
+    return out.select(name("method"), name("phase"), F.coalesce("site", F.lit(-1)).alias("site"), "n_rows", "n_bytes")
 
 
 def with_codec(spark: SparkSession, df: DataFrame, folder: str, codec: str) -> int:

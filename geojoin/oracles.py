@@ -207,7 +207,7 @@ def _ledger_rollup() -> str:
     t = Twin("q1")
     width = {0: 8 * 2, 1: 8 * 3, 2: 8 * 7}
     rows = " UNION ALL ".join(f"SELECT 'full' AS method, 'tables' AS phase, site, count(*) AS c, count(*) * {width[i]} AS b FROM p{i} GROUP BY ALL" for i in range(3))
-    return t.sql(f"SELECT method, phase, site, sum(c)::BIGINT AS n_rows, sum(b)::BIGINT AS n_bytes FROM ({rows}) GROUP BY ROLLUP (method, phase, site)")
+    return t.sql(f"SELECT coalesce(method, '*') AS method, coalesce(phase, '*') AS phase, coalesce(site, -1) AS site, sum(c)::BIGINT AS n_rows, sum(b)::BIGINT AS n_bytes FROM ({rows}) GROUP BY ROLLUP (method, phase, site)")
 
 
 def _chi(body: str, name: str = "q1") -> str:
