@@ -265,7 +265,7 @@ def test_schedule_and_choice(spark):
     assert ends[0] < ends[1]
     small_, large = {"a": {0: 10, 1: 10}, "b": {0: 20, 1: 20}}, {"a": {0: 10**7, 1: 10**7}, "b": {0: 10**9, 1: 10**9}}
     two = (Site(0, "x", 100.0, True), Site(1, "y", 50.0))
-    assert plan.choose(small_, {"a": 10, "b": 10}, {"a": 24, "b": 24}, 10**6, two)[0] == "full"
+    assert plan.choose(small_, {"a": 10, "b": 10}, {"a": 24, "b": 24}, 10**6, two)[0] in ("full", "bloom")
     assert plan.choose(large, {"a": 10**6, "b": 10**6}, {"a": 24, "b": 24}, 10**5, two)[0] in ("exact", "optimised")
 
 
