@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import tidy
+
 #: Strings with a meaning in the template or in ones like it.
 CONTROLS = ("<s>", "</s>", "[INST]", "[/INST]", "<<SYS>>", "<</SYS>>")
 OPEN, BODY, CLOSE = "<s>", "[INST]", "</s>"
@@ -106,7 +108,7 @@ def format_chats(rows: DataFrame, tokenizer: str, loss_role: str = "assistant")
                     names=["conv_id", "n_turns", "formatted", "ids", "starts", "ends", "loss"],
                 )
 
-    return whole.mapInArrow(run, SCHEMA)
+    return whole.mapInArrow(tidy(run), SCHEMA)
 
 
 def loss_text(formatted: str, starts: list[int], ends: list[int], loss: list[bool]) -> str:
@@ -145,4 +147,4 @@ def digest(chats: DataFrame) -> DataFrame:
             )
 
     schema = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"
-    return chats.select("conv_id", "formatted", "starts", "ends", "loss").mapInArrow(run, schema)
+    return chats.select("conv_id", "formatted", "starts", "ends", "loss").mapInArrow(tidy(run), schema)

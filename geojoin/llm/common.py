@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -67,12 +68,35 @@ def settle(df: DataFrame, name: str = "cut", codec: str = "zstd") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def texts(batch: pa.RecordBatch, name: str = "text") -> list[bytes]:
-    """A string column as bytes, null as empty."""
-    col = batch.column(batch.schema.get_field_index(name))
+def texts(batch: pa.RecordBatch, name: str = "text", step: int = 256) -> Iterator[bytes]:
+    """A string column, of the batch or of its struct ``_row``, as bytes, null as empty; a few rows at a time are copied."""
+    at = batch.schema.get_field_index(name)
+    col = batch.column(at) if at >= 0 else batch.column(batch.schema.get_field_index("_row")).field(name)
     if col.type in (pa.string(), pa.large_string()):
         col = col.cast(pa.large_binary() if col.type == pa.large_string() else pa.binary())
-    return [b"" if x is None else x for x in col.to_pylist()]
+    for a in range(0, len(col), step):
+        for x in col.slice(a, step).to_pylist():
+            yield b"" if x is None else x
+
+
+def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The same batch function, which gives freed memory back to the system when a task ends: workers outlive tasks and stages."""
+
+    def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import ctypes
+        import gc
+
+        try:
+            yield from run(batches)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except (OSError, AttributeError):
+                pass  # not glibc: there is nothing to trim
+
+    return wrapped
 
 
 def with_fields(schema: T.StructType, fields: list[T.StructField]) -> T.StructType:

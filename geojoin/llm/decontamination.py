@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import keep_columns, plain_words, texts, with_fields
+from .common import keep_columns, plain_words, texts, tidy, with_fields
 
 _MIX = np.random.default_rng(20240501).integers(1, 2**63, size=4096, dtype=np.uint64) | np.uint64(1)
 _WORD = re.compile(rb"[0-9A-Za-z\x80-\xff]+")
@@ -106,7 +106,7 @@ def _scan(docs: DataFrame, windows: WindowSet) -> DataFrame:
             own = [pa.array(n_words, pa.int64()), pa.array(spans, span), pa.array(items, pa.list_(pa.string()))]
             yield pa.RecordBatch.from_arrays(keep_columns(batch, names) + own, names=names + [f.name for f in _FIELDS])
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(tidy(run), schema)
 
 
 def item_blocks(benchmark: DataFrame, block_bytes: int) -> Iterator[list[tuple[object, bytes]]]:
@@ -127,7 +127,8 @@ def find_hits(docs: DataFrame, benchmark: DataFrame, width: int = 10, block_byte
     blocks = item_blocks(benchmark, block_bytes)
     out = _scan(docs, WindowSet(next(blocks), width))
     for block in blocks:  # further blocks add to what the earlier ones found, row by row
-        more = out.select(F.struct(*out.columns).alias("_had"), F.col("text"))
+        text = F.col("text") if "text" in out.columns else F.col("_row.text")
+        more = out.select(F.struct(*out.columns).alias("_had"), text.alias("text"))
         out = _scan(more, WindowSet(block, width)).select("_had.*", F.col("hit_spans").alias("_spans"), F.col("items").alias("_items"))
         both = F.array_sort(F.concat("hit_spans", "_spans"))
         out = out.withColumn("hit_spans", _merged(both)).withColumn("items", F.array_sort(F.array_union("items", "_items")))
@@ -164,7 +165,7 @@ def _cut(text: bytes, spans: list[dict]) -> str:
 def decontaminate(docs: DataFrame, benchmark: DataFrame, mode: str = "spans", width: int = 10) -> DataFrame:
     """The documents without what the benchmark holds: ``spans`` cuts the hit words out of the texts, ``documents`` drops hit documents."""
     names = docs.columns
-    rows = docs.select(F.struct(*names).alias("_row"), F.col("text"))  # so that no column of the documents is replaced
+    rows = docs.select(F.struct(*names).alias("_row"))  # so that no column of the documents is replaced
     found = find_hits(rows, benchmark, width)
     if mode == "documents":
         return found.filter(F.size("hit_spans") == 0).select("_row.*")
@@ -181,4 +182,4 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, mode: str = "spans", wi
                 cols[at] = pa.array([_cut(x.encode(), s) if s else x for x, s in zip(own, spans, strict=True)], cols[at].type)
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return found.select("_row", "hit_spans").mapInArrow(run, docs.schema)
+    return found.select("_row", "hit_spans").mapInArrow(tidy(run), docs.schema)

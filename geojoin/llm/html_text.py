@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from .common import keep_columns, texts, with_fields
+from .common import keep_columns, texts, tidy, with_fields
 
 #: Fixed values of the HTML vocabulary.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -256,4 +256,4 @@ def extract(pages: DataFrame) -> DataFrame:
             out = pa.array([page_text(x.decode()) for x in texts(batch, "html")], pa.string())
             yield pa.RecordBatch.from_arrays([*keep_columns(batch, names), out], names=[*names, "text"])
 
-    return pages.mapInArrow(run, schema)
+    return pages.mapInArrow(tidy(run), schema)

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import has_bit, hash_bit, lower_space_words, membership, settle, texts
+from .common import has_bit, hash_bit, lower_space_words, membership, settle, texts, tidy
 
 _MIX = np.random.default_rng(71).integers(1, 2**63, size=16, dtype=np.uint64) | np.uint64(1)
 #: A bucket with at most so many open pairs is settled at once; a larger one goes on with a star around another node.
@@ -99,7 +99,7 @@ def digests(docs: DataFrame, words_in: int, bands: int, rows: int, seed: int) ->
             own = [batch.column(0), pa.array(n, pa.int64()), pa.array(node, pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
             yield pa.RecordBatch.from_arrays(own, names=["doc_id", "n", "node", "keys"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n long, node binary, keys array<long>")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(tidy(run), "doc_id long, n long, node binary, keys array<long>")
 
 
 def full_sets(docs: DataFrame, thin: DataFrame, wanted: DataFrame, words_in: int, filter_bits: int = 24) -> DataFrame:
@@ -121,7 +121,7 @@ def full_sets(docs: DataFrame, thin: DataFrame, wanted: DataFrame, words_in: int
             own = [some.column(0), pa.array(node, pa.binary()), pa.array(sets, pa.list_(pa.int64()))]
             yield pa.RecordBatch.from_arrays(own, names=["doc_id", "node", "set"])
 
-    made = source.mapInArrow(run, "doc_id long, node binary, set array<long>").withColumnsRenamed({"doc_id": "_id", "node": "_node"})
+    made = source.mapInArrow(tidy(run), "doc_id long, node binary, set array<long>").withColumnsRenamed({"doc_id": "_id", "node": "_node"})
     both = made.join(one, (F.col("_node") == F.col("node")) & F.col("_id").eqNullSafe(F.col("doc_id")))
     return settle(both.select("node", "set").dropDuplicates(["node"]), "sets", codec="none")
 
@@ -144,7 +144,7 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
                 keep.append(100 * common >= percent * (len(u) + len(v) - common))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return rows.mapInArrow(run, "a binary, b binary")
+    return rows.mapInArrow(tidy(run), "a binary, b binary")
 
 
 def components(links: DataFrame, rounds: int = 60) -> DataFrame:
@@ -249,7 +249,7 @@ def keep_one(docs: DataFrame, **how: int) -> DataFrame:
             for batch in batches:
                 yield batch.filter(pa.array(has_bit(bits.value, batch.column(2).to_numpy(zero_copy_only=False)) == asked))
 
-        return rows.mapInArrow(run, rows.schema)
+        return rows.mapInArrow(tidy(run), rows.schema)
 
     maybe = part(True).join(gone, F.col("_id") == F.col("_gone"), "left_anti")
     return part(False).union(maybe).select("_row.*")

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import keep_columns, texts, with_fields
+from .common import keep_columns, texts, tidy, with_fields
 
 _M = np.uint64(0x9E3779B97F4A7C15)
 _PAIR = np.uint64(0x100000001B3)
@@ -35,7 +35,7 @@ _SYMBOLS = b"#*$%&|<>"
 class Vocabulary:
     """Numbers of words, the same for equal words of one document; forgets between documents when it has grown large."""
 
-    def __init__(self, remember: int = 400_000) -> None:
+    def __init__(self, remember: int = 150_000) -> None:
         self.remember, self.known, self.codes = remember, {}, np.zeros(1 << 16, dtype=np.uint64)
 
     def numbers(self, words: list[bytes]) -> np.ndarray:
@@ -134,7 +134,7 @@ def _counts(docs: DataFrame, trusted: set[int], bits: int) -> tuple[np.ndarray,
             kind = pa.list_(pa.int64())
             yield pa.RecordBatch.from_pydict({"raw": pa.array([raw], kind), "own": pa.array([own], kind)})
 
-    parts = docs.select("doc_id", "text").mapInArrow(run, "raw array<long>, own array<long>")
+    parts = docs.select("doc_id", "text").mapInArrow(tidy(run), "raw array<long>, own array<long>")
     rows = parts.select(F.posexplode("raw").alias("bucket", "raw"), "own").select("bucket", "raw", F.col("own")[F.col("bucket")].alias("own"))
     out = np.zeros((2, 1 << bits), dtype=np.int64)
     for r in rows.groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("own").alias("own")).collect():  # 2**bits rows, whatever the input
@@ -188,11 +188,11 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
             own = [pa.array(c) for c in zip(*rows, strict=True)] if rows else [pa.array([], k) for k in [pa.int64()] * 5 + [pa.bool_(), pa.float64(), pa.bool_()]]
             yield pa.RecordBatch.from_arrays(keep_columns(batch, names) + own, names=names + [f.name for f in _FIELDS])
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(tidy(run), schema)
 
 
 def keep_good(docs: DataFrame, model: Model) -> DataFrame:
     """The kept documents, all columns as they were; texts of rejected ones don't leave the scan."""
     names = docs.columns
-    flagged = score(docs.select(F.struct(*names).alias("_row"), "text"), model).filter(F.col("kept"))
+    flagged = score(docs.select(F.struct(*names).alias("_row")), model).filter(F.col("kept"))
     return flagged.select("_row.*")

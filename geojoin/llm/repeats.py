@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import has_bit, hash_bit, membership, settle, texts
+from .common import has_bit, hash_bit, membership, settle, texts, tidy
 
 CHUNK = 1 << 18
 BLOCK = 32
@@ -139,9 +139,11 @@ def _prints(docs: DataFrame, length: int, gram: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            own = texts(batch)
+            sizes, hashes = [], []
             cols: list[list] = [[], [], [], [], []]
-            for text in own:
+            for text in texts(batch):
+                sizes.append(len(text))
+                hashes.append(hashlib.sha256(text).hexdigest())
                 parts = list(runs_of(text, length, gram))
                 key, first, last = (np.concatenate([p[k] for p in parts]) if parts else np.zeros(0, np.int64) for k in range(3))
                 digest = b"".join([hashlib.blake2b(text[a : b + length], digest_size=16).digest() for a, b in zip(first.tolist(), last.tolist(), strict=True)])
@@ -150,13 +152,13 @@ def _prints(docs: DataFrame, length: int, gram: int) -> DataFrame:
                     c.append(x)
             kinds = [pa.list_(pa.int64())] * 3 + [pa.list_(pa.int32())] * 2
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(1), pa.array([len(t) for t in own], pa.int64()), pa.array([hashlib.sha256(t).hexdigest() for t in own], pa.string())]
+                [batch.column(0), batch.column(1), pa.array(sizes, pa.int64()), pa.array(hashes, pa.string())]
                 + [pa.array(c, k) for c, k in zip(cols, kinds, strict=True)],
                 names=["doc_id", "tkey", "n_bytes", "sha256", "key", "d1", "d2", "first", "last"],
             )
 
     schema = "doc_id long, tkey binary, n_bytes long, sha256 string, key array<long>, d1 array<long>, d2 array<long>, first array<int>, last array<int>"
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), _text_key().alias("tkey"), "text").mapInArrow(run, schema)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), _text_key().alias("tkey"), "text").mapInArrow(tidy(run), schema)
 
 
 def _candidates(prints: DataFrame, repeated: DataFrame) -> DataFrame:
@@ -173,7 +175,7 @@ def _candidates(prints: DataFrame, repeated: DataFrame) -> DataFrame:
             row = np.repeat(np.arange(len(n)), n)[keep]
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row))] + [pa.array(x[keep]) for x in flat], names=["tkey", *names])
 
-    made = prints.select("tkey", *names).mapInArrow(run, "tkey binary, key long, d1 long, d2 long, first int, last int")
+    made = prints.select("tkey", *names).mapInArrow(tidy(run), "tkey binary, key long, d1 long, d2 long, first int, last int")
     return made.join(repeated.select("key"), "key", "left_semi")
 
 
@@ -186,7 +188,7 @@ def _with_texts(docs: DataFrame, wanted: DataFrame, more: list[str]) -> DataFram
         for batch in batches:
             yield batch.filter(pa.array(has_bit(bits.value, batch.column(batch.num_columns - 1).to_numpy(zero_copy_only=False))))
 
-    return source.mapInArrow(run, source.schema).join(wanted, F.col("_tkey") == F.col("tkey")).drop("_tkey", "_h")
+    return source.mapInArrow(tidy(run), source.schema).join(wanted, F.col("_tkey") == F.col("tkey")).drop("_tkey", "_h")
 
 
 def _contexts(docs: DataFrame, classes: DataFrame, length: int) -> DataFrame:
@@ -264,7 +266,7 @@ def _intervals(windows: np.ndarray, length: int) -> list[tuple[int, int]]:
     return list(zip(lows.tolist(), highs.tolist(), strict=True))
 
 
-def _resolve(contexts: DataFrame, length: int, gram: int, batch_bytes: int = 4 << 20) -> DataFrame:
+def _resolve(contexts: DataFrame, length: int, gram: int, batch_bytes: int = 512 << 10) -> DataFrame:
     """(tkey, low, high) of what single runs share with other runs of their anchor."""
 
     def settle_group(rows: list[tuple]) -> Iterator[tuple[bytes, int, int]]:
@@ -297,7 +299,7 @@ def _resolve(contexts: DataFrame, length: int, gram: int, batch_bytes: int = 4 <
         yield flush(held)
 
     rows = contexts.select("key", "n", "tkey", "first", "bytes").repartition("key").sortWithinPartitions("key")
-    return rows.mapInArrow(run, "tkey binary, low long, high long")
+    return rows.mapInArrow(tidy(run), "tkey binary, low long, high long")
 
 
 def _resolve_many(contexts: DataFrame, length: int) -> DataFrame:
@@ -313,7 +315,7 @@ def _resolve_many(contexts: DataFrame, length: int) -> DataFrame:
                     names=["digest", "tkey", "single", "low"],
                 )
 
-    rows = contexts.select("n", "tkey", "first", "bytes").mapInArrow(run, "digest binary, tkey binary, single boolean, low long")
+    rows = contexts.select("n", "tkey", "first", "bytes").mapInArrow(tidy(run), "digest binary, tkey binary, single boolean, low long")
     rows = settle(rows, "windows")
     twice = rows.groupBy("digest").agg(F.count("*").alias("c")).filter("c > 1").select("digest")
     return rows.filter("single").join(twice, "digest", "left_semi").select("tkey", "low", (F.col("low") + length).alias("high"))
@@ -372,7 +374,7 @@ def remove_repeats(docs: DataFrame, length: int = 400, gram: int = 100, keep_byt
             yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"][: len(arrays)])
 
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_bytes
-    cut = _with_texts(ids, ranges, ["doc_id"]).select("doc_id", "text", "ranges").mapInArrow(run, schema)
+    cut = _with_texts(ids, ranges, ["doc_id"]).select("doc_id", "text", "ranges").mapInArrow(tidy(run), schema)
     none = [F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), F.col("sha256").alias("kept_sha256")]
     rest = prints.join(ranges.select("tkey"), "tkey", "left_anti").select("doc_id", "n_bytes", *none, *[F.lit(None).cast("binary").alias("kept")] * keep_bytes)
     return rest.union(cut)

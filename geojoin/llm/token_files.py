@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import lower_ascii, texts
+from .common import lower_ascii, texts, tidy
 
 _MAGIC = b"TOKIDX01"
 _GAMMA, _LEVELS = 1.5, 24
@@ -149,7 +149,7 @@ class WordEncoder:
     move on to the younger, the elder is forgotten when the younger is full.
     """
 
-    def __init__(self, path: str, end_id: int | None, remember: int = 300_000) -> None:
+    def __init__(self, path: str, end_id: int | None, remember: int = 250_000) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -258,7 +258,7 @@ def write_shards(docs: DataFrame, folder: str, tokenizer: str, end_id: int | Non
             "n_ids": [int(starts[-1])], "first_key": pa.array([int(own[0]) if len(own) else None], pa.int64()), "last_key": pa.array([int(own[-1]) if len(own) else None], pa.int64()),
         })
 
-    ordered.mapInArrow(run, MANIFEST).write.parquet(f"{folder}/manifest")
+    ordered.mapInArrow(tidy(run), MANIFEST).write.parquet(f"{folder}/manifest")
     return manifest(docs.sparkSession, folder)
 
 
@@ -303,7 +303,7 @@ def read_back(spark: SparkSession, folder: str, with_ids: bool = False) -> DataF
                         cols["ids"] = pa.array([d.astype(np.int32) for d in docs], pa.list_(pa.int32()))
                     yield pa.RecordBatch.from_pydict(cols)
 
-    return rows.mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<int>" * with_ids)
+    return rows.mapInArrow(tidy(run), "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<int>" * with_ids)
 
 
 def lookup(spark: SparkSession, folder: str, keys: DataFrame, key: str = "doc_id") -> DataFrame:
@@ -328,4 +328,4 @@ def lookup(spark: SparkSession, folder: str, keys: DataFrame, key: str = "doc_id
                     got = np.frombuffer(ids.read_at((b - a) * width, a * width), dtype=f"<u{width}")
                     yield pa.RecordBatch.from_pydict({key: pa.array([k], pa.int64()), "ids": pa.array([got.astype(np.int32)], pa.list_(pa.int32()))})
 
-    return routed.mapInArrow(run, f"`{key}` long, ids array<int>")
+    return routed.mapInArrow(tidy(run), f"`{key}` long, ids array<int>")
