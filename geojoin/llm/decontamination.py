@@ -162,16 +162,20 @@ def _cut(text: bytes, spans: list[dict]) -> str:
     return b"".join([*out, text[done:]]).decode()
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame, mode: str = "spans", width: int = 10) -> DataFrame:
+def decontaminate(docs: DataFrame, benchmark: DataFrame, mode: str = "spans", width: int = 10, block_bytes: int = 16 << 20) -> DataFrame:
     """The documents without what the benchmark holds: ``spans`` cuts the hit words out of the texts, ``documents`` drops hit documents."""
+    if mode not in ("spans", "documents"):
+        raise ValueError(f"mode is spans or documents, not {mode!r}")
     names = docs.columns
+    at = names.index("text")
+    blocks = item_blocks(benchmark, block_bytes)
+    first = next(blocks)
+    if mode == "spans" and next(blocks, None) is None:
+        return _cut_at_once(docs, WindowSet(first, width), at)
     rows = docs.select(F.struct(*names).alias("_row"))  # so that no column of the documents is replaced
-    found = find_hits(rows, benchmark, width)
+    found = find_hits(rows, benchmark, width, block_bytes)
     if mode == "documents":
         return found.filter(F.size("hit_spans") == 0).select("_row.*")
-    if mode != "spans":
-        raise ValueError(f"mode is spans or documents, not {mode!r}")
-    at = names.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -183,3 +187,25 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, mode: str = "spans", wi
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
     return found.select("_row", "hit_spans").mapInArrow(tidy(run), docs.schema)
+
+
+def _cut_at_once(docs: DataFrame, windows: WindowSet, at: int) -> DataFrame:
+    """Scan and cut in one step: a benchmark of one block needs no merging of hits, so a task has one worker."""
+    names = docs.columns
+    ship = docs.sparkSession.sparkContext.broadcast(windows)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        w = ship.value
+        for whole in batches:
+            for a in range(0, whole.num_rows, 1024):
+                batch = whole.slice(a, 1024)
+                cols, cut = list(batch.columns), {}
+                for k, text in enumerate(texts(batch)):
+                    mask, found = w.hits(plain_words(text))
+                    if found:
+                        cut[k] = _cut(text, [{"start": x, "end": y} for x, y in _runs(mask)])
+                if cut:
+                    cols[at] = pa.array([cut.get(k, x) for k, x in enumerate(cols[at].to_pylist())], cols[at].type)
+                yield pa.RecordBatch.from_arrays(cols, names=names)
+
+    return docs.mapInArrow(tidy(run), docs.schema)

@@ -229,6 +229,7 @@ def test_decontamination(spark):
         assert Counter((r.doc_id, r.n_words, r.n, ",".join(r["items"])) for r in rows_got) == want
     clean = decontamination.decontaminate(df, bench, "spans")
     assert clean.columns == df.columns
+    assert sorted(map(str, clean.collect())) == sorted(map(str, decontamination.decontaminate(df, bench, "spans", block_bytes=200).collect()))
     left = Counter(len(plain(r.text)) for r in clean.collect())
     assert left == Counter(n - h for (_, n, h, _), c in want.items() for _ in range(c))
     assert decontamination.decontaminate(df, bench, "documents").count() == sum(c for (_, _, h, _), c in want.items() if not h)
