@@ -1,4 +1,4 @@
-"""Quality rules: fixed checks of a text, and a hashed n-gram log-likelihood ratio between trusted and raw text.
+"""Quality rules: fixed checks of a text, and hashed n-gram log-likelihood ratios of trusted to raw and of toxic to trusted text.
 
 Words and word pairs of all documents are hashed into ``2**bits`` buckets and counted, once for the whole corpus and once for the
 trusted documents (labelled good and not toxic). The two multinomials give every bucket a log-likelihood ratio; a document's score is
@@ -6,18 +6,25 @@ the mean over its n-grams, so its length drops out. A quarter of the trusted doc
 the score that all but ``1 - keep_trusted`` of these reach, a little lower where they are few. It is compared with every document, so the
 same tables always give the same verdicts.
 
+That mean doesn't move for a few words. So toxic-labelled and trusted documents give a second ratio, of the shares of documents that hold
+an n-gram; a document's toxicity is the sum of its ``HIGHEST`` highest such ratios. What it may reach at most is taken from the held-out
+trusted documents in the same way, so a document is kept if neither verdict speaks against it.
+
 The labels are used through a sample of at most ``max_labelled`` rows (lowest hash of the id first), so what is broadcast is bounded;
 counts cover every document. Counting is map-side: one row of counts leaves each task.
 
+N-grams that few toxic documents hold, or that are about as common in as many trusted ones, have no toxic ratio: at most
+``MOST_GRAMS`` ratios are broadcast, by 64-bit hashes, so that a long text doesn't meet them by chance.
+
 Defined results: a null or empty text has no words, fails the base check and scores 0; repeated rows are judged alike; with no trusted
-document the ratio is 0 everywhere and only the base check decides; columns that bear an output's name are replaced, others are kept.
+document the ratio is 0 everywhere and only the base check decides; with no toxic-labelled one toxicity is 0 and decides nothing; columns that bear an output's name are replaced, others are kept.
 """
 
 from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -30,6 +37,8 @@ from .common import keep_columns, texts, tidy, with_fields
 _M = np.uint64(0x9E3779B97F4A7C15)
 _PAIR = np.uint64(0x100000001B3)
 _SYMBOLS = b"#*$%&|<>"
+HIGHEST = 2
+MOST_GRAMS = 1 << 16
 
 
 class Vocabulary:
@@ -52,12 +61,20 @@ class Vocabulary:
             found = list(map(self.known.__getitem__, words))
         return np.array(found, dtype=np.int64)
 
-    def buckets(self, numbers: np.ndarray, bits: int) -> np.ndarray:
-        """Buckets of the words and of the pairs of neighbouring words."""
+    def hashes(self, numbers: np.ndarray) -> np.ndarray:
+        """Hashes of the words and of the pairs of neighbouring words."""
         w = self.codes[numbers]
         x = np.concatenate((w, w[:-1] * _PAIR + w[1:] + np.uint64(7))) * _M
         x = (x ^ (x >> np.uint64(32))) * _M
-        return ((x ^ (x >> np.uint64(29))) >> np.uint64(64 - bits)).astype(np.int64)
+        return x ^ (x >> np.uint64(29))
+
+    def buckets(self, numbers: np.ndarray, bits: int) -> np.ndarray:
+        """The highest bits of the hashes."""
+        return _buckets(self.hashes(numbers), bits)
+
+
+def _buckets(hashes: np.ndarray, bits: int) -> np.ndarray:
+    return (hashes >> np.uint64(64 - bits)).astype(np.int64)
 
 
 def repeated_words(numbers: np.ndarray) -> int:
@@ -92,19 +109,37 @@ def base_counts(text: bytes, words: list[bytes], numbers: np.ndarray) -> tuple[i
 
 @dataclass
 class Model:
-    """Log-likelihood ratios of the buckets and the least score of a document that is kept."""
+    """Log-likelihood ratios of the buckets and the least score of a document that is kept; toxic n-grams and the most toxicity of one."""
 
     bits: int
     ratio: np.ndarray
     threshold: float
+    grams: np.ndarray = field(default_factory=lambda: np.zeros(0, dtype=np.uint64))  # sorted hashes
+    weights: np.ndarray = field(default_factory=lambda: np.zeros(0))
+    limit: float = np.inf
+
+    def __post_init__(self) -> None:
+        self.near = np.zeros(1 << self.bits, dtype=bool)
+        self.near[_buckets(self.grams, self.bits)] = True
+
+    def held(self, hashes: np.ndarray, buckets: np.ndarray) -> np.ndarray:
+        """Places of the toxic n-grams among the hashes, each once; the buckets say which hashes can be one."""
+        some = hashes[self.near[buckets]]
+        if not len(some):
+            return np.zeros(0, dtype=np.int64)
+        at = np.minimum(np.searchsorted(self.grams, some), len(self.grams) - 1)
+        return np.unique(at[self.grams[at] == some])
 
+    def toxicity(self, held: np.ndarray) -> float:
+        return float(np.sort(self.weights[held])[-HIGHEST:].sum())
 
-def labelled_sample(labels: DataFrame, max_labelled: int) -> dict[int, bool]:
-    """doc_id -> trusted, of at most ``max_labelled`` labelled documents."""
+
+def labelled_sample(labels: DataFrame, max_labelled: int) -> tuple[list[int], list[int]]:
+    """Ids of the trusted and of the toxic documents among at most ``max_labelled`` labelled ones; one that has both labels is toxic."""
     good = F.max((F.col("quality") == 1) & (F.coalesce(F.col("toxic"), F.lit(0)) == 0)).alias("good")
-    one = labels.filter("doc_id IS NOT NULL AND quality IS NOT NULL").groupBy("doc_id").agg(good)
+    one = labels.filter("doc_id IS NOT NULL AND (quality IS NOT NULL OR toxic = 1)").groupBy("doc_id").agg(good, F.max(F.col("toxic") == 1).alias("toxic"))
     rows = one.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_labelled).collect()
-    return {r["doc_id"]: bool(r["good"]) for r in rows}
+    return [r["doc_id"] for r in rows if r["good"] and not r["toxic"]], [r["doc_id"] for r in rows if r["toxic"]]
 
 
 def _counts(docs: DataFrame, trusted: set[int], bits: int) -> tuple[np.ndarray, np.ndarray]:
@@ -142,29 +177,116 @@ def _counts(docs: DataFrame, trusted: set[int], bits: int) -> tuple[np.ndarray,
     return out[0], out[1]
 
 
+def _only(docs: DataFrame, ids: list[int]) -> DataFrame:
+    rows = docs.sparkSession.createDataFrame([(k,) for k in ids], "_id long")  # at most max_labelled rows
+    return docs.select("doc_id", "text").join(F.broadcast(rows), F.col("doc_id") == F.col("_id"), "left_semi")
+
+
+def _toxic_grams(docs: DataFrame, toxic: list[int], trusted: list[int], least: int = 3, times: int = 4) -> tuple[np.ndarray, np.ndarray, int]:
+    """Sorted hashes of n-grams that speak for toxicity, the number of toxic documents with each, and of all toxic documents.
+
+    Every one is in ``least`` toxic documents (or 0.5 % of them), and in more than ``times`` as many as of as many trusted ones.
+    """
+    none = np.zeros(0, dtype=np.uint64), np.zeros(0, dtype=np.int64), 0
+    if not toxic:
+        return none
+    ship = docs.sparkSession.sparkContext.broadcast(set(toxic))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        vocab, sides, n, size = Vocabulary(), ([], []), [0, 0], 0
+
+        def give() -> pa.RecordBatch:
+            parts = [np.unique(np.concatenate(x), return_counts=True) if x else (np.zeros(0, dtype=np.uint64), np.zeros(0, dtype=np.int64)) for x in sides]
+            (a, na), (b, nb) = parts
+            hashes = np.concatenate((a, b)).view(np.int64)
+            zeros = [np.zeros(len(x), dtype=np.int64) for x in (a, b)]
+            cols = pa.array(hashes), pa.array(np.concatenate((na, zeros[1]))), pa.array(np.concatenate((zeros[0], nb)))
+            return pa.RecordBatch.from_arrays(list(cols), names=["h", "toxic", "trusted"])
+
+        for batch in batches:
+            for doc_id, text in zip(batch.column(0).to_pylist(), texts(batch), strict=True):
+                side = doc_id not in ship.value
+                own = np.unique(vocab.hashes(vocab.numbers(text.split())))
+                sides[side].append(own)
+                n[side] += 1
+                size += len(own)
+                if size > 1 << 20:
+                    yield give()
+                    sides, size = ([], []), 0
+        yield give()
+        yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), *(pa.array([k], pa.int64()) for k in n)], names=["h", "toxic", "trusted"])
+
+    parts = _only(docs, [*toxic, *trusted]).mapInArrow(tidy(run), "h long, toxic long, trusted long")
+    total = parts.groupBy("h").agg(F.sum("toxic").alias("toxic"), F.sum("trusted").alias("trusted"))
+    enough = F.greatest(F.lit(least), F.lit(len(toxic) // 200))
+    picked = total.filter(F.col("h").isNull() | ((F.col("toxic") >= enough) & (F.col("toxic") > times * F.col("trusted"))))
+    rows = picked.orderBy(F.col("h").isNotNull(), F.col("toxic").desc(), "h").limit(MOST_GRAMS + 1).collect()
+    grams = np.array([r["h"] for r in rows[1:]], dtype=np.int64).view(np.uint64)
+    order = np.argsort(grams)
+    return (grams[order], np.array([r["toxic"] for r in rows[1:]], dtype=np.int64)[order], int(rows[0]["toxic"])) if rows else none
+
+
+def _trial(docs: DataFrame, held_out: dict[int, bool], model: Model) -> list:
+    """(held_out, base_failed, llr, held) of the documents named, at most max_labelled rows; the verdicts' numbers of held-out ones only."""
+    ship = docs.sparkSession.sparkContext.broadcast((model, held_out))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        (m, out_of), vocab = ship.value, Vocabulary()
+        for batch in batches:
+            rows = []
+            for doc_id, text in zip(batch.column(0).to_pylist(), texts(batch), strict=True):
+                words = text.split()
+                numbers = vocab.numbers(words)
+                hashes = vocab.hashes(numbers)
+                at = _buckets(hashes, m.bits)
+                out, failed, llr = out_of[doc_id], False, 0.0
+                if out:
+                    failed, llr = _fails(base_counts(text, words, numbers)), float(m.ratio[at].mean()) if words else 0.0
+                rows.append((out, failed, llr, m.held(hashes, at)))
+            kinds = pa.bool_(), pa.bool_(), pa.float64(), pa.list_(pa.int64())
+            columns = zip(*rows, strict=True) if rows else ([], [], [], [])
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(columns, kinds, strict=True)], names=["held_out", "base_failed", "llr", "held"])
+
+    return _only(docs, list(held_out)).mapInArrow(tidy(run), "held_out boolean, base_failed boolean, llr double, held array<long>").collect()
+
+
+def _fails(base: tuple[int, int, int, int, int]) -> bool:
+    return base[0] < 50 or 100 * base[4] > 50 * base[0]
+
+
 def fit(docs: DataFrame, labels: DataFrame, bits: int = 16, keep_trusted: float = 0.999, max_labelled: int = 20_000) -> Model:
-    sample = labelled_sample(labels, max_labelled)
-    trusted = [k for k, good in sample.items() if good]
+    trusted, toxic = labelled_sample(labels, max_labelled)
     if not trusted:
         return Model(bits, np.zeros(1 << bits), -np.inf)
     held_out = trusted[::4]
-    raw, own = _counts(docs, set(trusted) - set(held_out) or set(trusted), bits)
+    counted = [k for i, k in enumerate(trusted) if i % 4] or trusted
+    raw, own = _counts(docs, set(counted), bits)
     if not own.any() or not raw.any():
         return Model(bits, np.zeros(1 << bits), -np.inf)
     raw_p, own_p = ((n + 0.5) / (n.sum() + 0.5 * len(n)) for n in (raw, own))
-    model = Model(bits, np.log(own_p) - np.log(raw_p), -np.inf)
-    ids = docs.sparkSession.createDataFrame([(k,) for k in held_out], "_id long")  # at most max_labelled rows
-    some = docs.select("doc_id", "text").join(F.broadcast(ids), F.col("doc_id") == F.col("_id"), "left_semi")
-    scores = sorted(r["llr"] for r in score(some, model).filter("NOT base_failed").select("llr").collect())
-    if scores:
-        low = scores[int((1 - keep_trusted) * len(scores))]
-        model.threshold = low - (scores[len(scores) // 2] - low) * 5 / len(scores)
+    grams, in_toxic, n_toxic = _toxic_grams(docs, toxic, counted[: len(toxic)])
+    model = Model(bits, np.log(own_p) - np.log(raw_p), -np.inf, grams, np.zeros(len(grams)))
+    rows = _trial(docs, {**dict.fromkeys(counted, False), **dict.fromkeys(held_out, True)}, model)
+    clean = [r["held"] for r in rows if not r["held_out"]]
+    in_clean = np.bincount(np.array([g for held in clean for g in held], dtype=np.int64), minlength=len(grams))
+    model.weights = np.maximum(np.log((in_toxic + 0.5) / (n_toxic + 1)) - np.log((in_clean + 0.5) / (len(clean) + 1)), 0.0)
+    rows = [r for r in rows if r["held_out"] and not r["base_failed"]]
+    if rows:
+        model.threshold = _least([r["llr"] for r in rows], keep_trusted)
+        model.limit = -_least([-model.toxicity(np.array(r["held"], dtype=np.int64)) for r in rows], keep_trusted)
     return model
 
 
+def _least(scores: list[float], share: float) -> float:
+    """What all but ``1 - share`` of the scores reach, lowered where they are few."""
+    scores = sorted(scores)
+    low = scores[int((1 - share) * len(scores))]
+    return low - (scores[len(scores) // 2] - low) * 5 / len(scores)
+
+
 _FIELDS = [
     *(T.StructField(n, T.LongType()) for n in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")),
-    T.StructField("base_failed", T.BooleanType()), T.StructField("llr", T.DoubleType()), T.StructField("kept", T.BooleanType()),
+    T.StructField("base_failed", T.BooleanType()), T.StructField("llr", T.DoubleType()), T.StructField("toxicity", T.DoubleType()), T.StructField("kept", T.BooleanType()),
 ]
 
 
@@ -182,10 +304,12 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
                 words = text.split()
                 numbers = vocab.numbers(words)
                 base = base_counts(text, words, numbers)
-                failed = base[0] < 50 or 100 * base[4] > 50 * base[0]
-                llr = float(m.ratio[vocab.buckets(numbers, m.bits)].mean()) if words else 0.0
-                rows.append((*base, failed, llr, not failed and llr >= m.threshold))
-            own = [pa.array(c) for c in zip(*rows, strict=True)] if rows else [pa.array([], k) for k in [pa.int64()] * 5 + [pa.bool_(), pa.float64(), pa.bool_()]]
+                failed, hashes = _fails(base), vocab.hashes(numbers)
+                at = _buckets(hashes, m.bits)
+                llr = float(m.ratio[at].mean()) if words else 0.0
+                toxicity = m.toxicity(m.held(hashes, at))
+                rows.append((*base, failed, llr, toxicity, not failed and llr >= m.threshold and toxicity <= m.limit))
+            own = [pa.array(c) for c in zip(*rows, strict=True)] if rows else [pa.array([], k) for k in [pa.int64()] * 5 + [pa.bool_(), pa.float64(), pa.float64(), pa.bool_()]]
             yield pa.RecordBatch.from_arrays(keep_columns(batch, names) + own, names=names + [f.name for f in _FIELDS])
 
     return docs.mapInArrow(tidy(run), schema)

@@ -307,6 +307,32 @@ def test_quality(spark):
     assert quality.score(df.limit(0), model).count() == 0 == quality.keep_good(df.limit(0), quality.fit(df.limit(0), lab)).count()
 
 
+def test_quality_rejects_toxic_documents(spark):
+    rng = random.Random(17)
+    slurs = [f"slur{k}" for k in range(8)]
+
+    def text(toxic):
+        w = words(rng, 150).split()
+        for s in rng.sample(slurs, 3) if toxic else ():
+            w.insert(rng.randint(0, len(w)), s)
+        return " ".join(w)
+
+    rows = [(i, text(i % 8 == 0)) for i in range(1200)]
+    labels = [(i, 1, int(i % 8 == 0)) for i, _ in rows[:600]] + [(0, 1, 0), (8, None, 1), (16, None, None)]
+    df = spark.createDataFrame(rows, SCHEMA).repartition(3)
+    lab = spark.createDataFrame(labels, "doc_id long, quality int, toxic int")
+    model = quality.fit(df, lab)
+    got = {r.doc_id: r for r in quality.score(df, model).collect()}
+    assert len(got) == 1200 and not any(r.base_failed for r in got.values())
+    fresh = range(600, 1200)
+    assert np.mean([got[i].kept for i in fresh if i % 8]) > 0.95 and not any(got[i].kept for i in fresh if i % 8 == 0)
+    assert {r.doc_id for r in quality.keep_good(df, model).collect()} == {i for i, r in got.items() if r.kept}
+    again = quality.score(df.repartition(2), quality.fit(df.repartition(5), lab)).collect()
+    assert {r.doc_id: (r.toxicity, r.kept) for r in again} == {i: (r.toxicity, r.kept) for i, r in got.items()}
+    quiet = quality.fit(df, lab.filter("toxic = 0"))
+    assert all(r.toxicity == 0 for r in quality.score(df, quiet).collect())
+
+
 # --- near duplicates ------------------------------------------------------------------------------------------------------------------
 
 
