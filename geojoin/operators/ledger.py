@@ -76,19 +76,22 @@ def of_weights(weights: WeightSet, method: str) -> DataFrame:
 
 
 def of_sample(result: SampleResult, method: str, served: dict[int, DataFrame] | None = None) -> DataFrame:
-    """Drawn rows up, requests down. ``served``: (site, prefetched, served) by table; prefetched rows were sent, hits need no request."""
+    """Drawn rows up, requests down. ``served``: (site, prefetched, served, asked) by table; all prefetched rows were sent, used or not, and
+    only what they left open is requested and drawn."""
     chain, n = result.weights.chain, len(result.weights.chain.links)
     parts = []
     for i, x in enumerate(chain.links):
         drawn = _per_site(result.sample, f"site_{i}")
         step = 2 * n + 2 * i + 1
         if served and i in served:
-            s = served[i].select("site", "prefetched", "served")
+            s = served[i]
             ahead = s.select("site", F.col("prefetched").alias("n_rows"))
             parts.append(_entry(ahead, method, 0, "prefetch", x.name, "up", row_bytes(chain, i)))
             drawn = drawn.join(s, "site", "left").select("site", (F.col("n_rows") - F.coalesce("served", F.lit(0))).alias("n_rows"))
-        if i:
+            asked = s.select("site", F.col("asked").alias("n_rows"))
+        elif i:
             asked = result.sample.groupBy(F.col(f"site_{i}").alias("site")).agg(F.countDistinct(f"rid_{i - 1}").alias("n_rows"))
+        if i:
             parts.append(_entry(asked, method, step - 1, "requests", x.name, "down", RECORD))
         parts.append(_entry(drawn, method, step, "sample", x.name, "up", row_bytes(chain, i)))
     return reduce(DataFrame.union, parts)

@@ -223,6 +223,23 @@ def test_traffic_order_when_the_sample_is_small(spark, tiny):
     assert share["optimised"] < share["exact"] < share["full"] == 1 and set(share) == {"full", "bloom", "exact", "optimised"}
 
 
+def test_ledger_counts_prefetched_rows(spark, tiny):
+    c = chain(spark, tiny, "q1")
+    got = optimized.sample(c, 200, ahead=1.0, seed=5)
+    led = [r.asDict() for r in ledger.of_sample(got, "optimised", got.served).collect()]
+    total = lambda phase, tbl: sum(r["n_rows"] for r in led if (r["phase"], r["tbl"]) == (phase, tbl))
+    for i in (1, 2):
+        name, counts = c.links[i].name, got.served[i].collect()
+        hits = sum(r.served for r in counts)
+        assert total("prefetch", name) == got.buffers[i].count() == sum(r.prefetched for r in counts) > hits
+        assert total("sample", name) == 200 - hits and total("requests", name) <= 200 - hits
+        assert all(r["step"] == 0 for r in led if r["phase"] == "prefetch")
+    assert sum(r.served for i in (1, 2) for r in got.served[i].collect()) > 0
+    from geojoin.workloads import _ledgers
+
+    assert {r.tbl for r in _ledgers(spark, tiny).filter("method = 'optimised' AND phase = 'prefetch'").select("tbl").distinct().collect()} == {"orders", "lineitem"}
+
+
 def test_estimators(spark, tiny):
     c = chain(spark, tiny, "q1")
     full = baselines.full_join(c)
