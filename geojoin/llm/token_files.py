@@ -146,7 +146,8 @@ class WordEncoder:
     once, in lower case (A-Z), and remembered. A full stop or comma after an ASCII letter or digit is a piece of its own.
 
     Texts in which a special token's string could occur are encoded as a whole. Two generations of pieces are remembered: frequent ones
-    move on to the younger, the elder is forgotten when the younger is full.
+    move on to the younger, the elder is forgotten when the younger is full. Generations change between texts only, so all pieces of a
+    text are in the younger when it is put together, however many there are.
     """
 
     def __init__(self, path: str, end_id: int | None, remember: int = 250_000) -> None:
@@ -183,8 +184,6 @@ class WordEncoder:
         return out
 
     def _learn(self, pieces: set[bytes]) -> None:
-        if len(self.young) > self.remember:
-            self.old, self.young = self.young, {b"": b""}
         stems, new = {}, []
         for p in pieces:
             had = self.old.get(p)
@@ -206,14 +205,13 @@ class WordEncoder:
         if any(s in text for s in self.special):
             ids = self.tokenizer.encode(text.decode(), add_special_tokens=False).ids
             return np.array(ids, dtype="<u4").tobytes() + self.end
+        if len(self.young) > self.remember:
+            self.old, self.young = self.young, {b"": b""}
         pieces = lower_ascii(text).replace(b"\n", b" ").split(b" ")
         found = list(map(self.young.get, pieces))
         if None in found:
             self._learn({p for p, f in zip(pieces, found, strict=True) if f is None})
-            found = list(map(self.young.get, pieces))
-            if None in found:  # a new generation has begun meanwhile
-                self._learn({p for p, f in zip(pieces, found, strict=True) if f is None})
-                found = list(map(self.young.__getitem__, pieces))
+            found = list(map(self.young.__getitem__, pieces))
         return b"".join(found) + self.end
 
 

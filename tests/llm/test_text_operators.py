@@ -114,6 +114,17 @@ def test_token_round_trip(spark):
     assert {tuple(r.ids) for r in found if r.doc_id == 101} == {tuple(ids(rows[len(EDGE) + 1][1]))}
 
 
+def test_token_cache_outgrown_by_one_text():
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    t, encoder = Tokenizer.from_file(path), token_files.WordEncoder(path, 1, remember=20)
+    rng = random.Random(3)
+    for n in (30, 60, 5, 200, 200, 1):
+        text = "the of, a.b. " + words(rng, n, 5000)
+        assert np.frombuffer(encoder.encode(text.encode()), "<u4").tolist() == t.encode(text, add_special_tokens=False).ids + [1]
+
+
 def test_token_empty(spark):
     folder = shared_dir(spark, "test_tokens")
     token_files.write_shards(spark.createDataFrame([], SCHEMA), folder, _tokenizer_assets.path("word_bpe_49k.json"))
