@@ -1,6 +1,6 @@
 """Visible text of HTML pages: a tree builder with implied tags, visibility rules, and a rendering that keeps the layout.
 
-The builder closes what authors leave open (paragraphs before blocks, list items, table parts), drops elements that never show and
+The builder closes what authors leave open (the head before content, paragraphs before blocks, list items, table parts), drops elements that never show and
 those hidden by attribute or inline style. Rendering collapses white space, separates blocks, marks list items, and pads table cells so
 that columns stand under each other. Pages are read where they lie; nothing is shuffled and a page is all that a step holds.
 
@@ -23,6 +23,7 @@ from .common import keep_columns, texts, tidy, with_fields
 #: Fixed values of the HTML vocabulary.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 UNSEEN = frozenset("head title script style template noscript iframe object audio video canvas svg math datalist noframes".split())
+HEADED = frozenset("title script style meta link base basefont bgsound noscript noframes template".split())  # what an open head may hold
 RAW = frozenset("script style title textarea noscript iframe noframes".split())
 SPACED = frozenset("p h1 h2 h3 h4 h5 h6 ul ol dl table pre blockquote figure hr fieldset form".split())
 BLOCKS = SPACED | frozenset("html body div section article header footer nav main aside address li dt dd tr caption thead tbody tfoot figcaption details summary legend".split())
@@ -57,6 +58,8 @@ def build(page: str) -> Node:
 
     def text(s: str) -> None:
         if s:
+            if stack[-1].tag == "head" and s.strip(" \t\n\r\f"):  # text that shows ends the head
+                stack.pop()
             stack[-1].children.append(html.unescape(s))
 
     while at < n:
@@ -111,6 +114,8 @@ def _raw_end(page: str, tag: str, at: int) -> int:
 
 def _imply(stack: list[Node], tag: str) -> None:
     """Close what the opening tag ends; open a row that cells lack."""
+    if stack[-1].tag == "head" and tag not in HEADED:
+        stack.pop()
     if tag in CLOSES:
         ends, barrier = CLOSES[tag]
         depth = 0

@@ -166,6 +166,21 @@ def test_html_pages(page, text):
     assert html_text.page_text(page) == text
 
 
+@pytest.mark.parametrize(
+    ("page", "text"),
+    [
+        ("<html><head><title>T</title><body><p>Hello", "Hello"),
+        ("<html><head><meta charset=x><link rel=y><base href=z><p>one<p>two", "one\n\ntwo"),
+        ("<head>\n<script>1</script>\n<style>2</style>\nplain <b>text</b>", "plain text"),
+        ("<head><noscript>no</noscript><template><p>no</template><img><div>yes", "yes"),
+        ("<head><title>T</title></head><body>a", "a"),
+        ("<head>x < y", "x < y"),
+    ],
+)
+def test_html_head_left_open(page, text):
+    assert html_text.page_text(page) == text
+
+
 def test_html_extract(spark, tiny):
     rows = [(0, None, "old"), (1, "<p>x", "old"), (1, "<p>x", "old")]
     got = html_text.extract(spark.createDataFrame(rows, "page_id long, html string, text string")).collect()
