@@ -273,7 +273,7 @@ def _payload(store: pafs.FileSystem, path: str, file: str, width: int) -> np.nda
 
 
 def read_back(spark: SparkSession, folder: str, with_ids: bool = False) -> DataFrame:
-    """All documents from the files: doc_id, start, n_tokens, ids_crc32 (and ids). Rows with a key are found through the index."""
+    """All documents from the files: doc_id, start, n_tokens, ids_crc32 (and ids). A scan in file order; the index must place every key on its rows."""
     rows = manifest(spark, folder).select("part", "file", "width", "ids_before")
     rows = rows.repartition(F.col("part"))
 
