@@ -68,10 +68,8 @@ def settle(df: DataFrame, name: str = "cut", codec: str = "zstd") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def texts(batch: pa.RecordBatch, name: str = "text", step: int = 256) -> Iterator[bytes]:
-    """A string column, of the batch or of its struct ``_row``, as bytes, null as empty; a few rows at a time are copied."""
-    at = batch.schema.get_field_index(name)
-    col = batch.column(at) if at >= 0 else batch.column(batch.schema.get_field_index("_row")).field(name)
+def array_texts(col: pa.Array, step: int = 256) -> Iterator[bytes]:
+    """A string column as bytes, null as empty; a few rows at a time are copied."""
     if col.type in (pa.string(), pa.large_string()):
         col = col.cast(pa.large_binary() if col.type == pa.large_string() else pa.binary())
     for a in range(0, len(col), step):
@@ -79,6 +77,11 @@ def texts(batch: pa.RecordBatch, name: str = "text", step: int = 256) -> Iterato
             yield b"" if x is None else x
 
 
+def texts(batch: pa.RecordBatch, name: str = "text") -> Iterator[bytes]:
+    """A string column of the batch as bytes, null as empty."""
+    return array_texts(batch.column(batch.schema.get_field_index(name)))
+
+
 def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     """The same batch function, which gives freed memory back to the system when a task ends: workers outlive tasks and stages."""
 

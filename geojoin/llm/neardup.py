@@ -6,15 +6,17 @@ second, shifted circularly by k, gives coordinate k; no coordinate has hash func
 bands form buckets.
 
 Inside buckets no pairs are emitted at large. First each bucket's least node is compared with the others (a star). What is linked forms
-components; then only nodes of one bucket in different components are still open. A node's private shingles (no other open node has
-them) bound its similarity to every other node from above: pairs that the bound rules out are never made, so that a large group of
-texts which were each edited in places of their own costs no square. Buckets with few open pairs are then settled at once, larger ones
-by one further star each turn, until nothing is open. So every candidate pair is either inside a component already or has
-been verified: grouping loses no link that banding finds. Every verification intersects the two full sets.
+components; then only nodes of one bucket in different components are still open. Two open nodes that share a shingle which few open
+nodes have (a rare one) meet through it, if it is among the first of either, rarest first: prefix filtering, whose pairs grow with the
+number of rare shingles and not with the square of a group. Two that share no rare shingle are similar only if few of their shingles are
+rare, so that counting these rules most nodes out, however large their group; what is left meets a few hubs of its bucket (first those
+with the fewest rare shingles, then members of its smallest components), turn by turn with four times as many, while components merge and shingles of fewer open nodes become rare. So every candidate pair is inside a component
+already, ruled out by a count, or verified: grouping loses no link that banding finds. Every verification intersects the two full sets;
+their members are 64-bit hashes of the shingles' words, so that a pair's similarity is off by one shingle with probability n * n / 2**64.
 
 Defined results: a null text or one without words has an empty set and is its own group; fewer words than a shingle form one shingle;
 repeated rows and copies get one group; rows without an id are grouped too (a group's name is its least id, null if it has none) and are
-kept only where the group has no id at all; an empty table gives no rows; other columns are ignored.
+kept only where the group has no id at all; an empty table gives no rows; other columns are ignored. ``keep_one`` keeps one row of a group.
 """
 
 from __future__ import annotations
@@ -26,16 +28,18 @@ from functools import cache, reduce
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import has_bit, hash_bit, lower_space_words, membership, settle, texts, tidy
+from .common import array_texts, has_bit, hash_bit, lower_space_words, membership, settle, texts, tidy
 
 _MIX = np.random.default_rng(71).integers(1, 2**63, size=16, dtype=np.uint64) | np.uint64(1)
-#: A bucket with at most so many open pairs is settled at once; a larger one goes on with a star around another node.
-OPEN_PAIRS = 5_000_000
-#: Further stars before any open pairs are made, around the node that has the fewest private shingles of its bucket.
-STARS = 1
+#: A shingle is rare if so many open nodes have it at most.
+RARE = 8
+#: Hubs of a bucket in the first turn; four times as many in every further one.
+HUBS = 4
+#: Turns whose hubs are the nodes with the fewest rare shingles; later ones take members of the smallest components.
+CENTRAL = 2
 
 
 def _finish(x: np.ndarray) -> np.ndarray:
@@ -58,6 +62,11 @@ def shingles(text: bytes, words_in: int = 5) -> np.ndarray:
     return np.unique(_finish(total))
 
 
+def _digest(items: np.ndarray) -> bytes | None:
+    """The name of a set; none for an empty one."""
+    return hashlib.blake2b(items.tobytes(), digest_size=16).digest() if len(items) else None
+
+
 @cache
 def _permutations(seed: int, bits: int) -> tuple[np.ndarray, np.ndarray]:
     rng = np.random.default_rng(seed)
@@ -94,7 +103,7 @@ def digests(docs: DataFrame, words_in: int, bands: int, rows: int, seed: int) ->
             for text in texts(batch):
                 s = shingles(text, words_in)
                 n.append(len(s))
-                node.append(hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None)
+                node.append(_digest(s))
                 keys.append(band_keys(signature(s, bands * rows, seed), rows) if len(s) else None)
             own = [batch.column(0), pa.array(n, pa.int64()), pa.array(node, pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
             yield pa.RecordBatch.from_arrays(own, names=["doc_id", "n", "node", "keys"])
@@ -102,12 +111,11 @@ def digests(docs: DataFrame, words_in: int, bands: int, rows: int, seed: int) ->
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(tidy(run), "doc_id long, n long, node binary, keys array<long>")
 
 
-def full_sets(docs: DataFrame, thin: DataFrame, wanted: DataFrame, words_in: int, filter_bits: int = 24) -> DataFrame:
-    """(node, set) of the wanted nodes, one row each; the texts are read again where they lie and never shuffled."""
-    one = thin.join(wanted, "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("doc_id"))
+def full_sets(docs: DataFrame, one: DataFrame, words_in: int, filter_bits: int = 24) -> DataFrame:
+    """(node, set) of the wanted (node, doc_id), one row each; the texts are read again where they lie and never shuffled."""
     one = settle(one, "wanted")
     bits = docs.sparkSession.sparkContext.broadcast(membership(one, hash_bit("doc_id", filter_bits), filter_bits))
-    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", hash_bit("doc_id", filter_bits).alias("h"))
+    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("h", hash_bit("doc_id", filter_bits))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -116,7 +124,7 @@ def full_sets(docs: DataFrame, thin: DataFrame, wanted: DataFrame, words_in: int
             node, sets = [], []
             for text in texts(some):
                 s = shingles(text, words_in)
-                node.append(hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None)
+                node.append(_digest(s))
                 sets.append(s.view(np.int64))
             own = [some.column(0), pa.array(node, pa.binary()), pa.array(sets, pa.list_(pa.int64()))]
             yield pa.RecordBatch.from_arrays(own, names=["doc_id", "node", "set"])
@@ -166,26 +174,50 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
 
 
 def _open(rows: DataFrame, roots: DataFrame) -> DataFrame:
-    """The bucket rows of buckets that hold more than one component, with root and the bucket's number of open pairs."""
-    named = rows.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    per_root = named.groupBy("key", "root").agg(F.count("*").alias("m"))
-    mixed = per_root.groupBy("key").agg(F.sum("m").alias("m"), F.sum(F.col("m") * F.col("m")).alias("mm"), F.count("*").alias("roots"))
-    mixed = mixed.filter("roots > 1").select("key", ((F.col("m") * F.col("m") - F.col("mm")) / 2).alias("pairs"))
-    return named.join(mixed, "key")
-
-
-def _bounded(rows: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """(key, node, n, own, keys) of bucket rows whose number of private shingles, ``own``, leaves a link possible; keys: the node's buckets."""
-    tokens = sets.join(rows.select("node").distinct(), "node", "left_semi").select("node", F.explode("set").alias("t"))
-    alone = tokens.groupBy("t").agg(F.count("*").alias("c"), F.min("node").alias("node")).filter("c = 1")
-    own = alone.groupBy("node").agg(F.count("*").alias("own"))
-    rows = rows.select("key", "node", "n").join(own, "node", "left").withColumn("own", F.coalesce("own", F.lit(0)))
-    rows = settle(rows.filter(100 * (F.col("n") - F.col("own")) >= percent * F.col("n")), "bounded")
-    return rows.join(rows.groupBy("node").agg(F.collect_list("key").alias("keys")), "node")
-
-
-def groups(docs: DataFrame, percent: int = 85, words_in: int = 5, bands: int = 30, rows: int = 5, seed: int = 5) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept) of every document."""
+    """The rows (key, node, n, root) of buckets that hold more than one component."""
+    named = rows.select("key", "node", "n").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    mixed = named.groupBy("key").agg(F.min("root").alias("_low"), F.max("root").alias("_high")).filter("_low <> _high").select("key")
+    return named.join(mixed, "key", "left_semi").select("key", "node", "n", "root")
+
+
+def _profiles(open_: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(node, n, root, own, lead) of the open nodes: how many of a node's shingles are rare, that is in ``RARE`` open nodes at most, and
+    those of its first ``n - least overlap + 1`` shingles, rarest first, that are rare and not its alone."""
+    nodes = settle(open_.select("node", "n", "root").distinct(), "open_nodes")
+    tokens = nodes.select("node").join(sets, "node").select("node", F.explode("set").alias("t"))
+    rare = settle(tokens.groupBy("t").agg(F.count("*").alias("c")).filter(F.col("c") <= RARE), "rare")
+    first = F.col("n") - F.ceil(F.col("n") * F.lit(percent) / 100) + 1
+    held = tokens.join(rare, "t").groupBy("node").agg(F.array_sort(F.collect_list(F.struct("c", "t"))).alias("x"))  # by a set's size at most
+    lead = F.transform(F.filter(F.slice("x", F.lit(1), F.greatest(first, F.lit(1)).cast("int")), lambda y: y["c"] > 1), lambda y: y["t"])
+    out = nodes.join(held, "node", "left").select("node", "n", "root", F.coalesce(F.size("x"), F.lit(0)).alias("own"), F.coalesce(lead, F.array().cast("array<long>")).alias("lead"))
+    return settle(out.withColumn("own", F.greatest("own", F.lit(0))), "profiles")
+
+
+def _by_rare(profiles: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) of different components that lead with a common rare shingle: at most RARE * (RARE - 1) / 2 for each shingle."""
+    who = profiles.select(F.explode("lead").alias("t"), F.struct("node", "n", "root").alias("x")).groupBy("t").agg(F.array_sort(F.collect_list("x")).alias("xs"))
+    near = lambda x, y: (100 * F.least(x["n"], y["n"]) >= percent * F.greatest(x["n"], y["n"])) & (x["root"] != y["root"])
+    pairs = F.flatten(F.transform("xs", lambda x: F.transform(F.filter("xs", lambda y: (x["node"] < y["node"]) & near(x, y)), lambda y: F.struct(x["node"].alias("a"), y["node"].alias("b")))))
+    return who.filter(F.size("xs") > 1).select(F.explode(pairs).alias("p")).select("p.a", "p.b").distinct()
+
+
+def _by_hub(rows: DataFrame, hubs: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) of buckets' hubs with other nodes there that share no rare shingle and could be similar all the same.
+
+    rows: (key, node, n, root, own); hubs: (key, node). A pair is made in one bucket, the least of those in which it would be.
+    """
+    keys = rows.groupBy("node").agg(F.collect_list("key").alias("keys"))
+    own = hubs.groupBy("node").agg(F.collect_list("key").alias("keys"))
+    x, y = rows.join(keys, "node").alias("x"), rows.join(hubs, ["key", "node"], "left_semi").join(own, "node").alias("y")
+    u, v = (lambda c: F.col(f"x.{c}")), (lambda c: F.col(f"y.{c}"))
+    fits = 100 * F.least(u("n") - u("own"), v("n") - v("own")) >= percent * F.greatest(u("n") + v("own"), v("n") + u("own"))
+    once = F.array_min(F.array_intersect("x.keys", "y.keys")) == u("key")
+    both = x.join(y, (u("key") == v("key")) & (u("root") != v("root")) & fits & once)
+    return both.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
+
+
+def _components(docs: DataFrame, percent: int, words_in: int, bands: int, rows: int, seed: int) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, n, node) of every document, and (node, first_id, root) of every node."""
     thin = settle(digests(docs, words_in, bands, rows, seed), "digests")
     nodes = thin.filter("node IS NOT NULL").groupBy("node").agg(F.min("n").alias("n"), F.min("doc_id").alias("first_id"), F.min_by("keys", "n").alias("keys"))
     nodes = settle(nodes, "nodes")
@@ -196,60 +228,73 @@ def groups(docs: DataFrame, percent: int = 85, words_in: int = 5, bands: int = 3
     near = lambda x, y: 100 * F.least(x, y) >= percent * F.greatest(x, y)  # noqa: E731  no set of another size can be so similar
     star = members.filter((F.col("node") != F.col("hub.node")) & near(F.col("n"), F.col("hub.n")))
     tested = settle(star.select(F.col("hub.node").alias("a"), F.col("node").alias("b")).distinct(), "pairs")
-    wanted = members.select("node").distinct()
-    sets = full_sets(docs, thin, wanted, words_in)
+    sets = full_sets(docs, nodes.join(members.select("node").distinct(), "node", "left_semi").select("node", F.col("first_id").alias("doc_id")), words_in)
     links = settle(verify(tested, sets, percent), "links")
     roots = components(links)
 
-    open_ = settle(_open(members.select("key", "node", "n"), roots), "open")
-    open_ = _bounded(open_, sets, percent)
-    found, fits = [links], lambda x, y: (  # noqa: E731  what private shingles leave possible
-        100 * F.least(x("n") - x("own"), y("n") - y("own")) >= percent * F.greatest(x("n") + y("own"), y("n") + x("own"))
-    )
-    for turn in range(1_000_000):
-        open_ = settle(_open(open_, roots), "open")
-        if open_.isEmpty():
-            break
-        limit = OPEN_PAIRS if turn >= STARS else 0
-        some, many = open_.filter(F.col("pairs") <= limit), open_.filter(F.col("pairs") > limit)
-        hub = F.min(F.struct((F.col("own") / F.col("n")).alias("h"), "node", "n", "own", "root")).alias("hub")
-        pick = many.groupBy("key").agg(hub)
-        far = many.join(pick, "key").filter(F.col("root") != F.col("hub.root"))
-        far = far.filter(fits(F.col, lambda c: F.col(f"hub.{c}"))).select(F.col("hub.node").alias("a"), F.col("node").alias("b"))
-        x, y = some.alias("x"), some.alias("y")
-        apart = (F.col("x.key") == F.col("y.key")) & (F.col("x.root") < F.col("y.root"))
-        once = F.array_min(F.array_intersect("x.keys", "y.keys")) == F.col("x.key")  # a pair meets in one of its buckets only
-        close = x.join(y, apart & fits(lambda c: F.col(f"x.{c}"), lambda c: F.col(f"y.{c}")) & once)
-        close = close.select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
-        pairs = far.union(close).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    open_, found, turn = settle(_open(members, roots), "open"), [links], 0
+    while not open_.isEmpty():
+        profiles = _profiles(open_, sets, percent)
+        kept = profiles.drop("lead").filter(100 * (F.col("n") - F.col("own")) >= percent * F.col("n"))
+        left = settle(open_.select("key", "node").join(kept, "node"), "left")
+        if turn < CENTRAL:
+            sized, order = left, [F.col("own") / F.col("n"), "node"]
+        else:  # a bucket ends with one component left
+            sized = left.join(left.groupBy("key", "root").agg(F.count("*").alias("size")), ["key", "root"])
+            order = ["size", F.col("own") / F.col("n"), "node"]
+        rank = F.row_number().over(Window.partitionBy("key").orderBy(*order))
+        hubs = settle(sized.withColumn("rank", rank).filter(F.col("rank") <= HUBS * 4**turn).select("key", "node"), "hubs")
+        pairs = _by_rare(profiles, percent).union(_by_hub(left, hubs, percent)).distinct()
         pairs = settle(pairs.join(tested, ["a", "b"], "left_anti"), "pairs")
-        found.append(settle(verify(pairs, sets, percent), "links"))
-        tested = settle(tested.union(pairs), "tested")
-        roots = components(reduce(DataFrame.union, found))
-        open_ = many.join(pick.select("key", F.col("hub.node").alias("node")), ["key", "node"], "left_anti")
-        open_ = open_.select("key", "node", "n", "own", "keys")
-    named = nodes.join(roots, "node", "left").select("node", "first_id", F.coalesce("root", "node").alias("root"))
+        if not pairs.isEmpty():
+            found.append(settle(verify(pairs, sets, percent), "links"))
+            tested = settle(tested.union(pairs), "tested")
+            roots = components(reduce(DataFrame.union, found))
+        open_, turn = settle(_open(left.join(hubs, ["key", "node"], "left_anti"), roots), "open"), turn + 1
+    return thin, settle(nodes.join(roots, "node", "left").select("node", "first_id", F.coalesce("root", "node").alias("root")), "named")
+
+
+def groups(docs: DataFrame, percent: int = 85, words_in: int = 5, bands: int = 30, rows: int = 5, seed: int = 5) -> DataFrame:
+    """(doc_id, n_shingles, component_id, kept) of every document."""
+    thin, named = _components(docs, percent, words_in, bands, rows, seed)
     names = named.groupBy("root").agg(F.min("first_id").alias("component_id"))
     by_node = settle(named.join(names, "root").select("node", "component_id"), "groups")
-    out = thin.select("doc_id", "n", "node").join(by_node, "node", "left")
-    own = F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id"))
-    return out.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id"), F.col("doc_id").eqNullSafe(own).alias("kept"))
-
+    held = thin.filter("node IS NOT NULL").select("doc_id", "n", "node").join(by_node, "node", "left").select("doc_id", "n", "component_id")
+    out = held.union(thin.filter("node IS NULL").select("doc_id", "n", "doc_id"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))
+
+
+def keep_one(docs: DataFrame, percent: int = 85, words_in: int = 5, bands: int = 30, rows: int = 5, seed: int = 5) -> DataFrame:
+    """One row of each group, all columns: the one with the least id (none last); rows without words all stay.
+
+    Rows are told apart by id and set, so rows that share an id, or have none, are judged by their own texts. Python sees ids' hashes and
+    the texts that may have to go; only those texts are shuffled.
+    """
+    thin, named = _components(docs, percent, words_in, bands, rows, seed)
+    each = settle(thin.filter("node IS NOT NULL").select("doc_id", "node").join(named.select("node", "root"), "node"), "each")
+    best = each.groupBy("root").agg(F.min(F.struct(F.isnull("doc_id").alias("none"), "doc_id", "node")).alias("best"), F.count("*").alias("c")).filter("c > 1")
+    best = settle(best.select("root", F.col("best.doc_id").alias("best_id"), F.col("best.node").alias("best_node")), "best")
+    first = F.col("doc_id").eqNullSafe(F.col("best_id")) & (F.col("node") == F.col("best_node"))
+    act = each.join(best, "root").select(F.col("doc_id").alias("_aid"), F.col("node").alias("_anode"), first.alias("_one"))
+    act = settle(act.groupBy("_aid", "_anode").agg(F.max("_one").alias("_one"), F.count("*").alias("m")).filter("NOT _one OR m > 1").drop("m"), "act")
+    if act.isEmpty():
+        return docs
+    bits = docs.sparkSession.sparkContext.broadcast(membership(act, hash_bit("_aid", 24), 24))
+
+    @F.arrow_udf("boolean")
+    def asked(h: pa.Array) -> pa.Array:
+        return pa.array(has_bit(bits.value, h.to_numpy(zero_copy_only=False)))
+
+    @F.arrow_udf("binary")
+    def node_of(column: pa.Array) -> pa.Array:
+        return pa.array([_digest(shingles(text, words_in)) for text in array_texts(column)], pa.binary())
 
-def keep_one(docs: DataFrame, **how: int) -> DataFrame:
-    """The documents, all columns, without those that ``groups`` doesn't keep. Only texts that may have to go are shuffled."""
-    gone = settle(groups(docs, **how).filter("NOT kept").select(F.col("doc_id").alias("_gone")).distinct(), "gone")
-    bits = docs.sparkSession.sparkContext.broadcast(membership(gone, hash_bit("_gone", 24), 24))
     names = docs.columns
-    rows = docs.select(F.struct(*names).alias("_row"), F.col("doc_id").cast("long").alias("_id"))
-    rows = rows.withColumn("_h", hash_bit("_id", 24))
-
-    def part(asked: bool) -> DataFrame:
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                yield batch.filter(pa.array(has_bit(bits.value, batch.column(2).to_numpy(zero_copy_only=False)) == asked))
-
-        return rows.mapInArrow(tidy(run), rows.schema)
-
-    maybe = part(True).join(gone, F.col("_id") == F.col("_gone"), "left_anti")
-    return part(False).union(maybe).select("_row.*")
+    flagged = docs.withColumn("_id", F.col("doc_id").cast("long")).withColumn("_may", asked(hash_bit("_id", 24)))
+    may = flagged.filter("_may").withColumn("_node", node_of(F.col("text")))
+    same = F.col("_id").eqNullSafe(F.col("_aid")) & (F.col("_node") == F.col("_anode"))
+    out = flagged.filter("NOT _may").select(*names).union(may.join(act.select("_aid", "_anode"), same, "left_anti").select(*names))
+    once = act.filter("_one")
+    if not once.isEmpty():  # rows that repeat an id and its words
+        out = out.union(may.join(once, same).dropDuplicates(["_id", "_node"]).select(*names))
+    return out
