@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import keep_columns, texts, tidy, with_fields
+from .common import array_texts, keep_columns, texts, tidy, with_fields
 
 _M = np.uint64(0x9E3779B97F4A7C15)
 _PAIR = np.uint64(0x100000001B3)
@@ -290,6 +290,18 @@ _FIELDS = [
 ]
 
 
+def _judge(text: bytes, m: Model, vocab: Vocabulary) -> tuple:
+    """The fields of a text, in order of _FIELDS."""
+    words = text.split()
+    numbers = vocab.numbers(words)
+    base = base_counts(text, words, numbers)
+    failed, hashes = _fails(base), vocab.hashes(numbers)
+    at = _buckets(hashes, m.bits)
+    llr = float(m.ratio[at].mean()) if words else 0.0
+    toxicity = m.toxicity(m.held(hashes, at))
+    return (*base, failed, llr, toxicity, not failed and llr >= m.threshold and toxicity <= m.limit)
+
+
 def score(docs: DataFrame, model: Model) -> DataFrame:
     """The documents with the base counts, the score and the verdict; map-only."""
     schema = with_fields(docs.schema, _FIELDS)
@@ -299,16 +311,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m, vocab = ship.value, Vocabulary()
         for batch in batches:
-            rows = []
-            for text in texts(batch):
-                words = text.split()
-                numbers = vocab.numbers(words)
-                base = base_counts(text, words, numbers)
-                failed, hashes = _fails(base), vocab.hashes(numbers)
-                at = _buckets(hashes, m.bits)
-                llr = float(m.ratio[at].mean()) if words else 0.0
-                toxicity = m.toxicity(m.held(hashes, at))
-                rows.append((*base, failed, llr, toxicity, not failed and llr >= m.threshold and toxicity <= m.limit))
+            rows = [_judge(text, m, vocab) for text in texts(batch)]
             own = [pa.array(c) for c in zip(*rows, strict=True)] if rows else [pa.array([], k) for k in [pa.int64()] * 5 + [pa.bool_(), pa.float64(), pa.float64(), pa.bool_()]]
             yield pa.RecordBatch.from_arrays(keep_columns(batch, names) + own, names=names + [f.name for f in _FIELDS])
 
@@ -316,7 +319,13 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, model: Model) -> DataFrame:
-    """The kept documents, all columns as they were; texts of rejected ones don't leave the scan."""
-    names = docs.columns
-    flagged = score(docs.select(F.struct(*names).alias("_row")), model).filter(F.col("kept"))
-    return flagged.select("_row.*")
+    """The kept documents, all columns as they were: Python gets the texts and gives verdicts back, rows stay where they are."""
+    ship = docs.sparkSession.sparkContext.broadcast(model)
+
+    @F.arrow_udf("boolean")
+    def kept(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        m, vocab = ship.value, Vocabulary()
+        for column in columns:
+            yield pa.array([_judge(text, m, vocab)[-1] for text in array_texts(column)], pa.bool_())
+
+    return docs.filter(kept(F.col("text")))
