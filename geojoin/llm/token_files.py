@@ -15,11 +15,13 @@ a key come last and are reached by scans only; an empty table gives a manifest w
 
 from __future__ import annotations
 
+import json
 import os
 import struct
 import uuid
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
 from typing import Any
 
 import numpy as np
@@ -33,6 +35,7 @@ from .common import lower_ascii, texts, tidy
 
 _MAGIC = b"TOKIDX01"
 _GAMMA, _LEVELS = 1.5, 24
+_MARKS = bytes(b for b in range(0x21, 0x7F) if not chr(b).isalnum())  # ASCII punctuation
 MANIFEST = "part int, file string, width int, n_docs long, n_ids long, first_key long, last_key long"
 
 
@@ -141,68 +144,95 @@ def open_store(uri: str) -> tuple[pafs.FileSystem, str]:
     return pafs.FileSystem.from_uri(uri)
 
 
+def splits_into_words(path: str) -> bool:
+    """Whether a tokenizer file is of the kind that ``WordEncoder`` can feed word by word: it composes, lower-cases and drops white space,
+    cuts runs of letters, single digits and runs of anything else apart, and merges inside these pieces only."""
+    with open(path, encoding="utf-8") as f:
+        d = json.load(f)
+    steps = (d.get("normalizer") or {}).get("normalizers") or []
+    cuts = (d.get("pre_tokenizer") or {}).get("pretokenizers") or []
+    if [x["type"] for x in steps] != ["NFC", "Replace", "Lowercase"] or [x["type"] for x in cuts] != ["Split", "ByteLevel"]:
+        return False
+    own, model = cuts[0]["pattern"].get("Regex", ""), d["model"]
+    alone = own.startswith("'s|'t|") and own.endswith(r"|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+") and cuts[0]["invert"] and cuts[0]["behavior"] == "Removed"
+    bare = not (cuts[1]["add_prefix_space"] or cuts[1]["use_regex"] or d["post_processor"] or d["truncation"] or d["padding"])
+    merges = model["type"] == "BPE" and not (model["dropout"] or model["fuse_unk"] or model["byte_fallback"]) and bool(model["end_of_word_suffix"])
+    return steps[1]["pattern"] == {"Regex": r"\s+"} and steps[1]["content"] == " " and alone and bare and merges
+
+
 class WordEncoder:
-    """Ids of texts by a tokenizer whose pre-tokenizer drops white space and which lower-cases: what stands between blanks is encoded
-    once, in lower case (A-Z), and remembered. A full stop or comma after an ASCII letter or digit is a piece of its own.
+    """Ids of texts. With a tokenizer that ``splits_into_words``, what stands between blanks is encoded once, in lower case (A-Z), and
+    remembered; ASCII punctuation after an ASCII letter or digit is a piece of its own, and words of a-z go straight to the merges. With
+    any other tokenizer, and where a special token's string could occur, texts are encoded as a whole.
 
-    Texts in which a special token's string could occur are encoded as a whole. Two generations of pieces are remembered: frequent ones
-    move on to the younger, the elder is forgotten when the younger is full. Generations change between texts only, so all pieces of a
-    text are in the younger when it is put together, however many there are.
+    Two generations of pieces are remembered: frequent ones move on to the younger, the elder is forgotten when the younger is full.
+    Generations change between texts only, so all pieces of a text are in the younger when it is put together, however many there are.
     """
 
     def __init__(self, path: str, end_id: int | None, remember: int = 250_000) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.remember = Tokenizer.from_file(path), remember
+        self.tokenizer, self.remember, self.by_word = Tokenizer.from_file(path), remember, splits_into_words(path)
         self.young: dict[bytes, bytes] = {b"": b""}
         self.old: dict[bytes, bytes] = {}
         self.end = b"" if end_id is None else np.array([end_id], dtype="<u4").tobytes()
         self.special = [x.content.encode() for x in self.tokenizer.get_added_tokens_decoder().values()]
+        self.merge = self.tokenizer.model.tokenize
         vocab = self.tokenizer.get_vocab(with_added_tokens=True)
         self.closes = np.zeros(max(vocab.values()) + 1, dtype=bool)
         self.closes[[k for w, k in vocab.items() if w.endswith("</w>")]] = True
 
-    def _one_by_one(self, pieces: list[bytes]) -> list[bytes]:
-        got = self.tokenizer.encode_batch_fast([p.decode() for p in pieces], add_special_tokens=False)
-        return [np.array(e.ids, dtype="<u4").tobytes() for e in got]
-
     def _encode_pieces(self, pieces: list[bytes]) -> list[bytes]:
-        """Ids of each piece. Pieces of letters alone are one pre-token each: they go in one call and are told apart by word ends."""
-        plain = [k for k, p in enumerate(pieces) if p.decode().isalpha()]
+        """Ids of each piece. Other words of letters alone are one pre-token each: they go in one call and are told apart by word ends."""
         out: list[bytes | None] = [None] * len(pieces)
-        ids = np.array(self.tokenizer.encode(b" ".join([pieces[k] for k in plain]).decode(), add_special_tokens=False).ids, dtype="<u4")
-        ends = np.flatnonzero(self.closes[ids]) + 1
-        if len(ends) == len(plain):
+        letters, rest = [], []
+        for k, p in enumerate(pieces):
+            if p.isalpha():  # of bytes: a-z only
+                ids = [x.id for x in self.merge(p.decode())]
+                out[k] = struct.pack(f"<{len(ids)}I", *ids)
+            else:
+                (letters if p.decode().isalpha() else rest).append(k)
+        ids = np.array(self.tokenizer.encode(b" ".join([pieces[k] for k in letters]).decode(), add_special_tokens=False).ids, dtype="<u4")
+        ends = (np.flatnonzero(self.closes[ids]) + 1) * 4
+        if len(ends) == len(letters):
             raw, a = ids.tobytes(), 0
-            for k, b in zip(plain, (ends * 4).tolist(), strict=True):
+            for k, b in zip(letters, ends.tolist(), strict=True):
                 out[k] = raw[a:b]
                 a = b
-        rest = [k for k, x in enumerate(out) if x is None]
-        for k, x in zip(rest, self._one_by_one([pieces[k] for k in rest]), strict=True):
-            out[k] = x
+        else:
+            rest += letters
+        if rest:
+            got = self.tokenizer.encode_batch_fast([pieces[k].decode() for k in rest], add_special_tokens=False)
+            for k, e in zip(rest, got, strict=True):
+                out[k] = struct.pack(f"<{len(e.ids)}I", *e.ids)
         return out
 
     def _learn(self, pieces: set[bytes]) -> None:
-        stems, new = {}, []
+        split, new = {}, set()
         for p in pieces:
             had = self.old.get(p)
             if had is not None:
                 self.young[p] = had
-            elif p[-1] in b".," and p[-2:-1].isalnum():
-                stems[p] = p[:-1]
+                continue
+            stem = p.rstrip(_MARKS)
+            if stem and stem != p and stem[-1:].isalnum():
+                split[p] = stem, p[len(stem) :]
+                new.update(split[p])
             else:
-                new.append(p)
-        new += {s for s in (*stems.values(), *(p[-1:] for p in stems)) if s not in self.young and s not in pieces}
-        if new:
-            self.young.update(zip(new, self._encode_pieces(new), strict=True))
-        while stems:  # a stem can have a stem itself: "a.b," or "1,2."
-            ready = {p: self.young[s] + self.young[p[-1:]] for p, s in stems.items() if s in self.young and p[-1:] in self.young}
-            self.young.update(ready)
-            stems = {p: s for p, s in stems.items() if p not in ready}
+                new.add(p)
+        todo = []
+        for p in new:
+            had = self.old.get(p)
+            if had is not None:
+                self.young[p] = had
+            elif p not in self.young:
+                todo.append(p)
+        self.young.update(zip(todo, self._encode_pieces(todo), strict=True))
+        self.young.update({p: self.young[stem] + self.young[marks] for p, (stem, marks) in split.items()})
 
     def encode(self, text: bytes) -> bytes:
-        if any(s in text for s in self.special):
+        if not self.by_word or any(s in text for s in self.special):
             ids = self.tokenizer.encode(text.decode(), add_special_tokens=False).ids
             return np.array(ids, dtype="<u4").tobytes() + self.end
         if len(self.young) > self.remember:
@@ -215,6 +245,12 @@ class WordEncoder:
         return b"".join(found) + self.end
 
 
+@lru_cache(maxsize=2)
+def _encoder(path: str, end_id: int | None) -> WordEncoder:
+    """A worker's encoder, kept with what it remembers for its next tasks."""
+    return WordEncoder(path, end_id)
+
+
 def write_shards(docs: DataFrame, folder: str, tokenizer: str, end_id: int | None = 1, vocab_size: int | None = None) -> DataFrame:
     """Write all documents' ids in key order; returns the manifest, which is also in ``folder``/manifest."""
     from tokenizers import Tokenizer
@@ -236,7 +272,7 @@ def write_shards(docs: DataFrame, folder: str, tokenizer: str, end_id: int | Non
             if out is None:
                 store, path = open_store(folder)
                 store.create_dir(path, recursive=True)
-                encoder, out = WordEncoder(tokenizer, end_id), store.open_output_stream(f"{path}/{name}.ids")
+                encoder, out = _encoder(tokenizer, end_id), store.open_output_stream(f"{path}/{name}.ids")
             keys += batch.column(0).to_pylist()
             for text in texts(batch):
                 ids = encoder.encode(text)
@@ -272,10 +308,22 @@ def _payload(store: pafs.FileSystem, path: str, file: str, width: int) -> np.nda
         return np.frombuffer(f.read(), dtype=f"<u{width}")
 
 
+def _placed(index: ShardIndex, file: str) -> np.ndarray:
+    """The rows of a shard as the perfect hash places its keys, in key order, then those without a key."""
+    own = index.keys[index.has_key]
+    keys = own[np.concatenate(([True], own[1:] != own[:-1]))] if len(own) else own
+    first, count = index.find(keys)
+    rows = np.repeat(first, count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+    if len(rows) != len(own) or not np.array_equal(index.keys[rows], own):
+        raise ValueError(f"the index of {file} doesn't place its keys")
+    return np.concatenate((rows, np.flatnonzero(~index.has_key)))
+
+
 def read_back(spark: SparkSession, folder: str, with_ids: bool = False) -> DataFrame:
-    """All documents from the files: doc_id, start, n_tokens, ids_crc32 (and ids). A scan in file order; the index must place every key on its rows."""
+    """All documents from the files: doc_id, start, n_tokens, ids_crc32 (and ids). Every key is looked up in its shard's perfect hash, and
+    its ids are read at the place found; shards are dealt out one by one."""
     rows = manifest(spark, folder).select("part", "file", "width", "ids_before")
-    rows = rows.repartition(F.col("part"))
+    rows = rows.repartition(max(1, rows.count()))  # as many partitions as shards, which no coalescing merges
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -284,18 +332,14 @@ def read_back(spark: SparkSession, folder: str, with_ids: bool = False) -> DataF
                 with store.open_input_file(f"{path}/{shard['file']}.idx") as f:
                     index = ShardIndex.load(f.read())
                 ids = _payload(store, path, shard["file"], shard["width"])
-                first, count = index.find(index.keys)
-                row = np.arange(len(index.keys))
-                bad = index.has_key & ((row < first) | (row >= first + count))
-                if bad.any():
-                    raise ValueError(f"the index of {shard['file']} misses {int(bad.sum())} keys")
+                row, starts = _placed(index, shard["file"]), index.starts.astype(np.int64)
                 for a in range(0, len(row), 4096):
                     some = row[a : a + 4096]
-                    bounds = index.starts[a : a + len(some) + 1].astype(np.int64)
-                    docs = [ids[x:y].astype("<u4") for x, y in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)]
+                    low, high = starts[some], starts[some + 1]
+                    docs = [ids[x:y].astype("<u4") for x, y in zip(low.tolist(), high.tolist(), strict=True)]
                     cols = {
-                        "doc_id": pa.array(index.keys[some], mask=~index.has_key[some]), "start": pa.array(bounds[:-1] + shard["ids_before"]),
-                        "n_tokens": pa.array(np.diff(bounds)), "ids_crc32": pa.array([zlib.crc32(d.tobytes()) for d in docs], pa.int64()),
+                        "doc_id": pa.array(index.keys[some], mask=~index.has_key[some]), "start": pa.array(low + shard["ids_before"]),
+                        "n_tokens": pa.array(high - low), "ids_crc32": pa.array([zlib.crc32(d) for d in docs], pa.int64()),
                     }
                     if with_ids:
                         cols["ids"] = pa.array([d.astype(np.int32) for d in docs], pa.list_(pa.int32()))
@@ -309,7 +353,7 @@ def lookup(spark: SparkSession, folder: str, keys: DataFrame, key: str = "doc_id
     shards = manifest(spark, folder).select("part", "file", "width", "first_key", "last_key")
     asked = keys.select(F.col(key).cast("long").alias("_k")).filter("_k is not null").distinct()
     routed = asked.join(shards, F.col("_k").between(F.col("first_key"), F.col("last_key")))
-    routed = routed.repartition(F.col("part")).sortWithinPartitions("part").select("_k", "file", "width")
+    routed = routed.repartition(max(1, shards.count()), "part").sortWithinPartitions("part").select("_k", "file", "width")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, path = open_store(folder)

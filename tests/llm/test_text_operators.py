@@ -125,6 +125,21 @@ def test_token_cache_outgrown_by_one_text():
         assert np.frombuffer(encoder.encode(text.encode()), "<u4").tolist() == t.encode(text, add_special_tokens=False).ids + [1]
 
 
+@pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
+def test_token_encoder_is_the_tokenizer(name):
+    """Word by word or as a whole, ids are those of the library: the second file keeps blanks and case."""
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path(name)
+    t, encoder = Tokenizer.from_file(path), token_files.WordEncoder(path, None, remember=50)
+    assert encoder.by_word == (name == "word_bpe_49k.json")
+    rng = random.Random(4)
+    marks = ["'", "''s", "...", "&&&", "-", "'ll", "’s", "\t", "\x0b", "\u00a0", "\u0301", "_", "9", "٣", "½", "ß", "İ", "Σ", "\x1f", "K", "", "`~", "don't"]
+    for _ in range(400):
+        text = "".join(rng.choice(["Word", "ÉTÉ", "abc", "x", "zwölf", "12", " ", "  ", "\n"]) + rng.choice(marks) for _ in range(rng.randint(0, 25)))
+        assert np.frombuffer(encoder.encode(text.encode()), "<u4").tolist() == t.encode(text, add_special_tokens=False).ids, repr(text)
+
+
 def test_token_empty(spark):
     folder = shared_dir(spark, "test_tokens")
     token_files.write_shards(spark.createDataFrame([], SCHEMA), folder, _tokenizer_assets.path("word_bpe_49k.json"))
@@ -250,11 +265,12 @@ def test_decontamination(spark):
     df = spark.createDataFrame([(*r, "x") for r in rows], SCHEMA + ", items string").repartition(3)
     bench = spark.createDataFrame(items, "item_id long, text string")
     for block in (16 << 20, 200):
-        got = decontamination.find_hits(df, bench, block_bytes=block)
+        got = decontamination.find_hits(df, bench, block_bytes=block, pass_blocks=3)
         rows_got = got.withColumn("n", decontamination.hit_words("hit_spans")).collect()
         assert Counter((r.doc_id, r.n_words, r.n, ",".join(r["items"])) for r in rows_got) == want
     clean = decontamination.decontaminate(df, bench, "spans")
     assert clean.columns == df.columns
+    assert sorted(map(str, clean.collect())) == sorted(map(str, decontamination.decontaminate(df, bench, "spans", block_bytes=200, pass_blocks=3).collect()))
     assert sorted(map(str, clean.collect())) == sorted(map(str, decontamination.decontaminate(df, bench, "spans", block_bytes=200).collect()))
     left = Counter(len(plain(r.text)) for r in clean.collect())
     assert left == Counter(n - h for (_, n, h, _), c in want.items() for _ in range(c))
@@ -396,9 +412,10 @@ def near_rows(rng):
     return [*rows, rows[9], (None, rows[10][1])]
 
 
-@pytest.mark.parametrize("limit", [5_000_000, 0])
-def test_near_duplicates(spark, monkeypatch, limit):
-    monkeypatch.setattr(neardup, "OPEN_PAIRS", limit)
+@pytest.mark.parametrize(("rare", "hubs"), [(8, 4), (1, 1)])
+def test_near_duplicates(spark, monkeypatch, rare, hubs):
+    monkeypatch.setattr(neardup, "RARE", rare)
+    monkeypatch.setattr(neardup, "HUBS", hubs)
     rows = near_rows(random.Random(8))
     df = spark.createDataFrame([(*r, 1) for r in rows], SCHEMA + ", node int").repartition(3)
     got = neardup.groups(df).collect()
@@ -412,7 +429,30 @@ def test_near_duplicates_keep_one(spark):
     left = neardup.keep_one(df, percent=80)
     names = {c for _, _, c in brute_groups(rows, 80)}
     assert left.columns == df.columns and {r.doc_id for r in left.collect()} == names
-    assert neardup.groups(df.limit(0)).count() == 0
+    assert neardup.groups(df.limit(0)).count() == 0 and neardup.keep_one(df.limit(0)).count() == 0
+
+
+def test_near_duplicates_keep_one_row(spark):
+    """Rows that repeat an id, or have none, are judged by their own words."""
+    a, b, c = ("alpha beta gamma delta epsilon zeta", "one two three four five six", "uno dos tres cuatro cinco seis")
+    rows = [(1, a), (2, a), (2, b), (2, b), (None, b), (None, c), (None, c), (None, None), (7, None), (7, "")]
+    left = neardup.keep_one(spark.createDataFrame([(*r, "x") for r in rows], SCHEMA + ", _id string").repartition(3)).collect()
+    assert Counter((r.doc_id, r.text) for r in left) == Counter([(1, a), (2, b), (None, c), (None, None), (7, None), (7, "")])
+
+
+def test_near_duplicates_many_of_one_text(spark):
+    """A large group whose members are each changed in places of their own, with a few links among them."""
+    rng = random.Random(31)
+    base = words(rng, 120, 5000).split()
+    rows = []
+    for i in range(250):
+        w = list(base)
+        for _ in range(rng.choice([1, 2, 3, 4, 5])):
+            w[rng.randrange(len(w))] = f"edit{rng.randrange(40)}"
+        rows.append((i, " ".join(w)))
+    rows += [(500 + i, rows[i][1] + " and more") for i in range(0, 250, 7)]
+    got = neardup.groups(spark.createDataFrame(rows, SCHEMA).repartition(3), percent=80).collect()
+    assert Counter((r.doc_id, r.n_shingles, r.component_id) for r in got) == brute_groups(rows, 80)
 
 
 def test_circulant_signature_estimates_similarity():
