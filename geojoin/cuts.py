@@ -12,6 +12,8 @@ def shared_folder(spark: SparkSession) -> str:
     sc = spark.sparkContext
     base = sc.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         base = "file://" + tempfile.mkdtemp(prefix="geojoin_")
     if not sc.getCheckpointDir():
         sc.setCheckpointDir(base)

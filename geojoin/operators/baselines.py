@@ -38,7 +38,8 @@ def bloom_bits(n: int, fpr: float) -> tuple[int, int]:
 
 
 def _positions(key: Column, bits: int, k: int) -> Column:
-    a, b = F.pmod(F.xxhash64(key), F.lit(bits)), F.pmod(F.xxhash64(key, F.lit(7)), F.lit(bits - 1)) + 1
+    half = lambda tag: F.conv(F.substring(F.md5(F.concat_ws("|", F.lit(tag), key.cast("string"))), 1, 13), 16, 10).cast("long")  # noqa: E731  as the draws: plain SQL can say it
+    a, b = F.pmod(half("a"), F.lit(bits)), F.pmod(half("b"), F.lit(bits - 1)) + 1
     return F.array(*(F.pmod(a + b * F.lit(j), F.lit(bits)) for j in range(k)))
 
 

@@ -14,12 +14,22 @@ def budget(mbps: float, seconds: float, row_bytes: float) -> int:
     return int(mbps * 1e6 / 8 * seconds / row_bytes)
 
 
-def speculate(rows: DataFrame, per_site: int, values: list[str], seed: int = 42, tag: str = "ahead", buckets: int = 16) -> DataFrame:
+def budgets(size: int, mbps: list[float], ahead: float, seconds: float | None = None, row_bytes: float = 64.0) -> list[int]:
+    """Rows to draw ahead at each site: ``ahead`` of the sample's size dealt out by bandwidth, so that all links are done together, but no
+    more than a link carries in ``seconds``, the time that the next weights take, if that is known."""
+    fair = [max(1, int(size * ahead * b / sum(mbps))) for b in mbps]
+    return fair if seconds is None else [min(n, budget(b, seconds, row_bytes)) for n, b in zip(fair, mbps, strict=True)]
+
+
+def speculate(rows: DataFrame, per_site: int | list[int], values: list[str], seed: int = 42, tag: str = "ahead", buckets: int = 16) -> DataFrame:
     """(site, k, seq, ok, rid, values): ``per_site`` draws at each site by weight, buckets within sites as for the first table."""
     rows = rows.withColumnRenamed("ik", "k").withColumn("bucket", F.floor(F.lit(float(buckets)) * uniform01(seed, "bucket", "rid")).cast("int"))
     cells = cumulative(rows.groupBy("site", "bucket").agg(F.sum("w").alias("w")), ["site"], ["bucket"])
     sites = cells.select("site").distinct()
-    asked = draws_of(rows.sparkSession, per_site).withColumnRenamed("draw_id", "seq").crossJoin(F.broadcast(sites))  # sites: tens of rows
+    each = [per_site] if isinstance(per_site, int) else per_site
+    asked = draws_of(rows.sparkSession, max(each)).withColumnRenamed("draw_id", "seq").crossJoin(F.broadcast(sites))  # sites: tens of rows
+    if len(each) > 1:
+        asked = asked.filter(F.col("seq") < F.element_at(F.array(*map(F.lit, each)), F.col("site") + 1))
     asked = pick(cells, asked.withColumn("u", uniform01(seed, f"{tag}_cell", "site", "seq")), ["site"], ["bucket"])
     asked = asked.withColumn("u", uniform01(seed, f"{tag}_row", "site", "seq"))
     hit = pick(cumulative(rows, ["site", "bucket"], ["rid"]), asked, ["site", "bucket"], ["k", "ok", "rid", *values])

@@ -48,8 +48,9 @@ def merge_sites(site_keys: DataFrame) -> DataFrame:
     return site_keys.groupBy("k").agg(F.sum("w").cast(WEIGHT).alias("w"))
 
 
-def backward_pass(chain: JoinChain, policy: Policy | None = None, materialise: bool = True) -> WeightSet:
-    """All weights, from the last table to the first. ``policy`` replaces a table's site key weights by what its sites send."""
+def backward_pass(chain: JoinChain, policy: Policy | None = None, materialise: bool = True, ready: Callable[[WeightSet, int], None] | None = None) -> WeightSet:
+    """All weights, from the last table to the first. ``policy`` replaces a table's site key weights by what its sites send; ``ready`` is
+    called when a table's weights are there and those of the table on its left are about to be made."""
     out, right = WeightSet(chain), None
     for i in range(len(chain.links) - 1, -1, -1):
         out.rows[i] = tuple_weights(chain.links[i].rows(), right)
@@ -61,6 +62,8 @@ def backward_pass(chain: JoinChain, policy: Policy | None = None, materialise: b
             sent = cut(sent, "site_keys")
         out.local[i], out.sites[i] = local, sent
         right = out.keys[i] = merge_sites(sent)
+        if ready:
+            ready(out, i)
     return out
 
 

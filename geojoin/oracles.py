@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from .sources.placement import REGIONS, ROW_TAGS
-from .workloads import CHAINS, EPS, GRID, HOMES, RIDS, ROWS, SEED, SIZE
+from .sources.placement import REGIONS, ROW_TAGS, spread
+from .workloads import CHAINS, EPS, EPSILONS, GRID, HOMES, HOT_CELL, OVERLAPS, RIDS, ROWS, RUNS, SEED, SITES, SIZE, SIZES, SPREADS, T95
 
 _DEC = "DECIMAL(38,12)"
 MBPS = [s.mbps for s in REGIONS]
@@ -30,8 +30,10 @@ def _rid(table: str) -> str:
 class Twin:
     """The common table expressions of a chain: p rows, r weighted rows, l local and s sent site weights, k key weights, x draws."""
 
-    def __init__(self, name: str, eps: float | None = None, m: int = 4, overlap: float = 0.5, mode: str = "default", medium: bool = False, tilt: bool = False) -> None:
-        self.name, self.eps, self.tilt, self.n = name, eps, tilt, len(CHAINS[name])
+    def __init__(self, name: str, eps: float | None = None, m: int = 4, overlap: float = 0.5, mode: str = "default", medium: bool = False, tilt: bool = False,
+                 ahead: bool = False, size: int = SIZE, mbps: list[float] | None = None, cell: float | None = None) -> None:
+        self.name, self.eps, self.tilt, self.n, self.size, self.mbps, self.cell = name, eps, tilt, len(CHAINS[name]), size, mbps or MBPS, cell
+        self.ahead = [max(1, int(size * 0.5 * b / sum(self.mbps))) for b in self.mbps] if ahead else None
         self.ctes: list[str] = []
         for i, (table, ik, ok, values) in enumerate(CHAINS[name]):
             cond = " AND ".join(f"{c} IS NOT NULL" for c in (ik, ok) if c) + (" AND p_type = 'MEDIUM'" if medium and table == "part" else "")
@@ -56,28 +58,29 @@ class Twin:
 
     def cumulative(self, rows: str, group: str, order: str) -> str:
         return (
-            f"SELECT *, coalesce((sum(w) OVER (PARTITION BY {group} ORDER BY {order} ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING))::DOUBLE, 0::DOUBLE) AS lo, "
-            f"(sum(w) OVER (PARTITION BY {group}))::DOUBLE AS total FROM {rows}"
+            f"SELECT *, coalesce((sum(w) OVER (PARTITION BY {group} ORDER BY {order} ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING))::DOUBLE, 0::DOUBLE) "
+            f"/ (sum(w) OVER (PARTITION BY {group}))::DOUBLE AS lo FROM {rows}"
         )
 
-    def first(self, size: int = SIZE) -> Twin:
+    def first(self, size: int | None = None) -> Twin:
+        size = size or self.size
         values = "".join(f", t.{v}" for v in CHAINS[self.name][0][3])
+        u = _u(SEED, "first", "draw_id")
         self.ctes += [
             f"b0 AS (SELECT *, floor(16.0::DOUBLE * ({_u(SEED, 'bucket', 'rid')}))::INT AS bucket FROM r0)",
             "c0 AS (SELECT site, bucket, sum(w) AS w FROM b0 GROUP BY ALL)",
-            "c1 AS (SELECT site, bucket, coalesce((sum(w) OVER o)::DOUBLE - w::DOUBLE, 0) AS lo, (sum(w) OVER o)::DOUBLE AS hi, (sum(w) OVER ())::DOUBLE AS total FROM c0 "
+            "c1 AS (SELECT site, bucket, coalesce((sum(w) OVER o)::DOUBLE - w::DOUBLE, 0) AS lo, (sum(w) OVER ())::DOUBLE AS total FROM c0 "
             "WINDOW o AS (ORDER BY site, bucket ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW))",
-            f"d0 AS (SELECT draw_id, site, bucket FROM range({size}) t(draw_id), c1 WHERE ({_u(SEED, 'first', 'draw_id')}) * total >= lo AND ({_u(SEED, 'first', 'draw_id')}) * total < hi)",
+            f"d0 AS (SELECT d.draw_id, c.site, c.bucket, {_u(SEED, 'row0', 'd.draw_id')} AS u FROM (SELECT draw_id, ({u}) * (SELECT sum(w)::DOUBLE FROM c0) AS pos FROM range({size}) t(draw_id)) d ASOF JOIN c1 c ON d.pos >= c.lo)",
             f"t0 AS ({self.cumulative('b0', 'site, bucket', 'rid')})",
-            f"e0 AS (SELECT d0.*, ({_u(SEED, 'row0', 'draw_id')}) * total AS pos FROM d0 JOIN (SELECT DISTINCT site, bucket, total FROM t0) USING (site, bucket))",
-            f"x0 AS (SELECT e.draw_id, t.ok, t.site AS site_0, t.rid AS rid_0{values} FROM e0 e ASOF JOIN t0 t ON e.site = t.site AND e.bucket = t.bucket AND e.pos >= t.lo)",
+            f"x0 AS (SELECT e.draw_id, t.ok, t.site AS site_0, t.rid AS rid_0{values} FROM d0 e ASOF JOIN t0 t ON e.site = t.site AND e.bucket = t.bucket AND e.u >= t.lo)",
         ]
         return self
 
     def split(self, i: int) -> Twin:
         shares = f"s{i}"
         if self.tilt:
-            at = f"list_value({', '.join(f'{b / sum(MBPS)}::DOUBLE' for b in MBPS)})[site + 1]"
+            at = f"list_value({', '.join(f'{b / sum(self.mbps)}::DOUBLE' for b in self.mbps)})[site + 1]"
             self.ctes += [
                 f"q{i} AS (SELECT ok AS k, count(*) AS n FROM x{i - 1} GROUP BY ok)",
                 f"h{i} AS (SELECT site, sum(n * (s.w::DOUBLE / g.total)) AS part FROM s{i} s JOIN q{i} USING (k) JOIN (SELECT k, sum(w)::DOUBLE AS total FROM s{i} GROUP BY k) g USING (k) GROUP BY site)",
@@ -87,18 +90,52 @@ class Twin:
             shares = f"(SELECT * FROM sh{i} WHERE w > 0)"
         self.ctes += [
             f"z{i} AS ({self.cumulative(shares, 'k', 'site')})",
-            f"f{i} AS (SELECT x.*, ({_u(SEED, f'site{i}', 'draw_id')}) * total AS pos FROM x{i - 1} x JOIN (SELECT DISTINCT k, total FROM z{i}) g ON x.ok = g.k)",
-            f"y{i} AS (SELECT f.* EXCLUDE (pos), z.k, z.site FROM f{i} f ASOF JOIN z{i} z ON f.ok = z.k AND f.pos >= z.lo)",
+            f"y{i} AS (SELECT f.* EXCLUDE (u), z.k, z.site FROM (SELECT *, {_u(SEED, f'site{i}', 'draw_id')} AS u FROM x{i - 1}) f ASOF JOIN z{i} z ON f.ok = z.k AND f.u >= z.lo)",
+        ]
+        return self
+
+    def buffer(self, i: int, tag: str, each: list[int]) -> Twin:
+        """Draws made ahead (buf), served requests (srv) and those left open (shf)."""
+        values = "".join(f", t.{v}" for v in CHAINS[self.name][i][3])
+        most = f"list_value({', '.join(map(str, each))})[site + 1]"
+        carried = "".join(f", b.{v}" for v in CHAINS[self.name][i][3])
+        self.ctes += [
+            f"ab{i} AS (SELECT *, {_CELLS.format(_u(SEED, 'bucket', 'rid'))} AS bucket FROM r{i})",
+            f"ac{i} AS ({self.cumulative(f'(SELECT site, bucket, sum(w) AS w FROM ab{i} GROUP BY ALL)', 'site', 'bucket')})",
+            f"ad{i} AS (SELECT site, seq, {_u(SEED, f'{tag}_cell', 'site', 'seq')} AS u FROM range({max(each)}) r(seq), (SELECT DISTINCT site FROM ac{i}) WHERE seq < {most})",
+            f"ae{i} AS (SELECT d.site, d.seq, c.bucket FROM ad{i} d ASOF JOIN ac{i} c ON d.site = c.site AND d.u >= c.lo)",
+            f"at{i} AS ({self.cumulative(f'ab{i}', 'site, bucket', 'rid')})",
+            f"af{i} AS (SELECT *, {_u(SEED, f'{tag}_row', 'site', 'seq')} AS u FROM ae{i})",
+            f"buf{i} AS (SELECT f.site, t.ik AS k, f.seq, t.ok, t.rid{values} FROM af{i} f ASOF JOIN at{i} t ON f.site = t.site AND f.bucket = t.bucket AND f.u >= t.lo)",
+            f"br{i} AS (SELECT *, row_number() OVER (PARTITION BY site, k ORDER BY {_u(SEED, 'perm', 'seq')}) AS rk FROM buf{i})",
+            f"qr{i} AS (SELECT *, row_number() OVER (PARTITION BY site, k ORDER BY {_u(SEED, 'pair', 'draw_id')}) AS rk FROM y{i})",
+            f"srv{i} AS (SELECT q.* EXCLUDE (ok, rk), b.ok, b.rid{carried} FROM qr{i} q JOIN br{i} b ON q.site = b.site AND q.k = b.k AND q.rk = b.rk)",
+            f"shf{i} AS (SELECT * FROM y{i} WHERE draw_id NOT IN (SELECT draw_id FROM srv{i}))",
         ]
         return self
 
     def next(self, i: int) -> Twin:
         self.split(i)
         values = "".join(f", t.{v}" for v in CHAINS[self.name][i][3])
+        asked, group, rows, on = f"y{i}", "site, ik", f"r{i}", "e.site = t.site AND e.k = t.ik"
+        if self.ahead:
+            self.buffer(i, f"ahead{i}", self.ahead)
+            asked = f"shf{i}"
+        if self.cell:
+            self.ctes += [
+                f"hk{i} AS (SELECT site, k, ceil(w::DOUBLE / {self.cell}::DOUBLE)::BIGINT AS cells FROM s{i} WHERE w > {self.cell})",
+                f"rb{i} AS (SELECT r.*, cells, coalesce(floor(cells::DOUBLE * ({_u(SEED, 'bucket', 'rid')}))::INT, 0) AS bucket FROM r{i} r LEFT JOIN hk{i} h ON r.site = h.site AND r.ik = h.k)",
+                f"hc{i} AS ({self.cumulative(f'(SELECT site, ik AS k, bucket, sum(w) AS w FROM rb{i} WHERE cells IS NOT NULL GROUP BY ALL)', 'site, k', 'bucket')})",
+                f"yb{i} AS (SELECT a.* EXCLUDE (u), c.bucket FROM (SELECT *, {_u(SEED, f'bucket{i}', 'draw_id')} AS u FROM {asked}) a ASOF JOIN hc{i} c ON a.site = c.site AND a.k = c.k AND a.u >= c.lo "
+                f"UNION ALL SELECT a.*, 0 FROM {asked} a WHERE NOT EXISTS (SELECT 1 FROM hk{i} h WHERE h.site = a.site AND h.k = a.k))",
+            ]
+            asked, group, rows, on = f"yb{i}", "site, ik, bucket", f"rb{i}", on + " AND e.bucket = t.bucket"
+        drop = "ok, k, site, u" + ", bucket" * bool(self.cell)
+        served = f" UNION ALL BY NAME SELECT * EXCLUDE (k, site, rid), site AS site_{i}, rid AS rid_{i} FROM srv{i}" if self.ahead else ""
         self.ctes += [
-            f"t{i} AS ({self.cumulative(f'r{i}', 'site, ik', 'rid')})",
-            f"e{i} AS (SELECT y.*, ({_u(SEED, f'row{i}', 'draw_id')}) * g.total AS pos FROM y{i} y JOIN (SELECT DISTINCT site, ik, total FROM t{i}) g ON y.site = g.site AND y.k = g.ik)",
-            f"x{i} AS (SELECT e.* EXCLUDE (ok, k, site, pos), t.ok, t.site AS site_{i}, t.rid AS rid_{i}{values} FROM e{i} e ASOF JOIN t{i} t ON e.site = t.site AND e.k = t.ik AND e.pos >= t.lo)",
+            f"t{i} AS ({self.cumulative(rows, group, 'rid')})",
+            f"e{i} AS (SELECT *, {_u(SEED, f'row{i}', 'draw_id')} AS u FROM {asked})",
+            f"x{i} AS (SELECT e.* EXCLUDE ({drop}), t.ok, t.site AS site_{i}, t.rid AS rid_{i}{values} FROM e{i} e ASOF JOIN t{i} t ON {on} AND e.u >= t.lo{served})",
         ]
         return self
 
@@ -159,20 +196,7 @@ _CELLS = "floor(16.0::DOUBLE * ({}))::INT"
 
 
 def _prefetch(body: str) -> str:
-    t = Twin("q1").first().split(1)
-    t.ctes += [
-        f"ab AS (SELECT *, {_CELLS.format(_u(SEED, 'bucket', 'rid'))} AS bucket FROM r1)",
-        f"ac AS ({t.cumulative('(SELECT site, bucket, sum(w) AS w FROM ab GROUP BY ALL)', 'site', 'bucket')})",
-        f"ad AS (SELECT site, seq, total * ({_u(SEED, 'ahead1_cell', 'site', 'seq')}) AS pos FROM range(200) r(seq), (SELECT DISTINCT site, total FROM ac))",
-        "ae AS (SELECT d.site, d.seq, c.bucket FROM ad d ASOF JOIN ac c ON d.site = c.site AND d.pos >= c.lo)",
-        f"at_ AS ({t.cumulative('ab', 'site, bucket', 'rid')})",
-        f"af AS (SELECT e.*, ({_u(SEED, 'ahead1_row', 'site', 'seq')}) * total AS pos FROM ae e JOIN (SELECT DISTINCT site, bucket, total FROM at_) USING (site, bucket))",
-        "buf AS (SELECT f.site, t.ik AS k, f.seq, t.rid FROM af f ASOF JOIN at_ t ON f.site = t.site AND f.bucket = t.bucket AND f.pos >= t.lo)",
-        f"br AS (SELECT *, row_number() OVER (PARTITION BY site, k ORDER BY {_u(SEED, 'perm', 'seq')}) AS rk FROM buf)",
-        f"qr AS (SELECT draw_id, site, k, row_number() OVER (PARTITION BY site, k ORDER BY {_u(SEED, 'pair', 'draw_id')}) AS rk FROM y1)",
-        "srv AS (SELECT draw_id, site, k, rid FROM qr JOIN br USING (site, k, rk))",
-    ]
-    return t.sql(body)
+    return Twin("q1").first().split(1).buffer(1, "ahead1", [200] * 4).sql(body)
 
 
 def _error(name: str, col: str, medium: bool) -> str:
@@ -191,6 +215,121 @@ def _error(name: str, col: str, medium: bool) -> str:
     return t.sql(part("avg", "a") + " UNION ALL " + part("p90", "q"))
 
 
+def _widths(name: str) -> list[int]:
+    return [8 * ((ik is not None) + (ok is not None) + len(RIDS[t]) + len(values)) for t, ik, ok, values in CHAINS[name]]
+
+
+def _entries_full(name: str, **how) -> str:
+    rows = " UNION ALL ".join(f"SELECT 1 AS step, site, count(*) * {w} AS b FROM p{i} GROUP BY ALL" for i, w in enumerate(_widths(name)))
+    return Twin(name, **how).sql(f"SELECT 'full' AS method, * FROM ({rows})")
+
+
+def _entries_sampler(name: str, method: str, eps: float | None = None, tilt: bool = False, ahead: bool = False, **how) -> str:
+    t, width = Twin(name, eps, tilt=tilt, ahead=ahead, **how).all(), _widths(name)
+    n, last, parts = t.n, f"x{t.n - 1}", []
+    for at, i in enumerate(range(n - 1, 0, -1)):
+        parts.append(f"SELECT {2 * at + 1} AS step, site, count(*) * 16 AS b FROM s{i} GROUP BY ALL")
+        parts.append(f"SELECT {2 * at + 2}, site, n * 16 FROM (SELECT DISTINCT site FROM p{i - 1}), (SELECT count(*) AS n FROM k{i})")
+    parts.append(f"SELECT {2 * n}, site, 8 FROM (SELECT DISTINCT site FROM r0)")
+    for i in range(n):
+        step = 2 * n + 2 * i + 1
+        parts.append(f"SELECT {step}, site_{i}, count(*) * {width[i]} FROM {last} GROUP BY ALL")
+        if i and ahead:
+            parts.append(f"SELECT 0, site, count(*) * {width[i]} FROM buf{i} GROUP BY ALL")
+            parts.append(f"SELECT {step}, site, -count(*) * {width[i]} FROM srv{i} GROUP BY ALL")
+            parts.append(f"SELECT {step - 1}, site, count(DISTINCT rid_{i - 1}) * 16 FROM shf{i} GROUP BY ALL")
+        elif i:
+            parts.append(f"SELECT {step - 1}, site_{i}, count(DISTINCT rid_{i - 1}) * 16 FROM {last} GROUP BY ALL")
+    return t.sql(f"SELECT '{method}' AS method, * FROM ({' UNION ALL '.join(parts)})")
+
+
+def _entries_bloom(name: str, **how) -> str:
+    t, width, parts = Twin(name, **how), _widths(name), []
+    half = lambda tag, k: f"('0x' || substr(md5(concat_ws('|', '{tag}', {k})), 1, 13))::BIGINT"
+    for i in range(t.n):
+        for side in ["ik"] * bool(i) + ["ok"] * (i < t.n - 1):
+            f = f"f{side}{i}"
+            t.ctes += [
+                f"{f}n AS (SELECT greatest(64, ceil(-count(DISTINCT {side}) * ln(0.01::DOUBLE) / (ln(2::DOUBLE) * ln(2::DOUBLE))))::BIGINT AS bits, count(DISTINCT {side}) AS n FROM p{i})",
+                f"{f}b AS (SELECT bits, greatest(1, round(bits::DOUBLE / greatest(n, 1) * ln(2::DOUBLE)))::BIGINT AS k FROM {f}n)",
+                f"{f} AS (SELECT DISTINCT ({half('a', side)} % bits + ({half('b', side)} % (bits - 1) + 1) * j) % bits AS pos FROM (SELECT DISTINCT {side} FROM p{i}), {f}b, unnest(range(k)) r(j))",
+            ]
+    for i in range(t.n):
+        conds = []
+        for side, other, far in [("ik", i - 1, "ok")] * bool(i) + [("ok", i + 1, "ik")] * (i < t.n - 1):
+            f, g = f"f{far}{other}", f"g{side}{i}"
+            at = f"({half('a', side)} % bits + ({half('b', side)} % (bits - 1) + 1) * j) % bits"
+            t.ctes.append(f"{g} AS (SELECT {side} FROM (SELECT {side}, k, {at} AS pos FROM (SELECT DISTINCT {side} FROM p{i}), {f}b, unnest(range(k)) r(j)) JOIN {f} USING (pos) GROUP BY {side}, k HAVING count(*) >= k)")
+            conds.append(f"{side} IN (SELECT {side} FROM {g})")
+            parts.append(f"SELECT 1 AS step, site, bits // 8 + 1 AS b FROM (SELECT DISTINCT site FROM p{i}), f{side}{i}b")
+            parts.append(f"SELECT 2, site, bits // 8 + 1 FROM (SELECT DISTINCT site FROM p{other}), f{side}{i}b")
+        parts.append(f"SELECT 3, site, count(*) * {width[i]} FROM p{i} WHERE {' AND '.join(conds)} GROUP BY ALL")
+    return t.sql(f"SELECT 'bloom' AS method, * FROM ({' UNION ALL '.join(parts)})")
+
+
+def _costs(entries: list[str], mbps: list[float], home: int | None = 0) -> str:
+    """(method, seconds, n_bytes) of ledger entries, each a whole statement."""
+    at = f"list_value({', '.join(f'{float(b)}::DOUBLE' for b in mbps)})[site + 1]"
+    wan = f"FILTER (site <> {home})" if home is not None else ""
+    rows = " UNION ALL ".join(f"SELECT method, step, site, b FROM ({x})" for x in entries)
+    return (
+        f"SELECT method, round(greatest(own, ahead), 6) AS seconds, n_bytes FROM (SELECT method, sum(CASE WHEN step > 0 THEN s ELSE 0 END) AS own, coalesce(max(CASE WHEN step = 0 THEN s END), 0) AS ahead, sum(v)::BIGINT AS n_bytes "
+        f"FROM (SELECT method, step, max(s) AS s, sum(v) AS v FROM (SELECT method, step, site, sum(b * 8 / ({at} * 1e6)) AS s, coalesce(sum(b) {wan}, 0) AS v FROM ({rows}) GROUP BY ALL) GROUP BY ALL) GROUP BY method)"
+    )
+
+
+def _both(name: str, eps: float = EPS, **how) -> list[str]:
+    return [_entries_full(name, **{k: v for k, v in how.items() if k not in ("size", "mbps")}), _entries_sampler(name, "exact", **how),
+            _entries_sampler(name, "optimised", eps, True, True, **how)]
+
+
+def _sweep(points: list[tuple[float, str]]) -> str:
+    return " UNION ALL ".join(f"SELECT {float(x)}::DOUBLE AS parameter, * FROM ({q})" for x, q in points)
+
+
+def _by_size(name: str) -> str:
+    return _sweep([(n, _costs([*_both(name, size=n), _entries_bloom(name)], MBPS)) for n in SIZES])
+
+
+def _ablation() -> str:
+    kinds = {"opt": (EPS, True, True), "opt_only_prefetch": (None, False, True), "opt_only_hetero": (None, True, False), "opt_only_weights": (EPS, False, False), "opt_all_off": (None, False, False)}
+    return _costs([_entries_sampler("q1", k, *v) for k, v in kinds.items()], MBPS)
+
+
+def _runs(name: str, medium: bool = False) -> list[tuple[str, str]]:
+    """Samples of RUNS runs in one: x of the exact and of the optimised method."""
+    return [("exact", Twin(name, medium=medium, size=RUNS * SIZE).all()), ("optimised", Twin(name, EPS, medium=medium, tilt=True, ahead=True, size=RUNS * SIZE).all())]
+
+
+def _key_runs(name: str) -> str:
+    parts = []
+    for method, t in _runs(name):
+        exact = Twin(name)
+        cell = _u(SEED, "cell", "rid")
+        expected = exact.sql(f"SELECT floor(64.0::DOUBLE * ({cell}))::INT AS cell, {SIZE}::DOUBLE * sum(w)::DOUBLE / (SELECT sum(w)::DOUBLE FROM r0) AS e FROM r0 GROUP BY ALL")
+        got = t.sql(f"SELECT draw_id // {SIZE} AS run, floor(64.0::DOUBLE * ({_u(SEED, 'cell', 'rid_0')}))::INT AS cell, count(*) AS o FROM x{t.n - 1} GROUP BY ALL")
+        parts.append(
+            f"SELECT '{method}' AS method, run, round(sum((coalesce(o, 0) - e) * (coalesce(o, 0) - e) / e), 4) AS chi2, count(*) - 1 AS df "
+            f"FROM (SELECT r.run, x.cell, x.e FROM range({RUNS}) r(run), ({expected}) x) LEFT JOIN ({got}) USING (run, cell) GROUP BY run"
+        )
+    return " UNION ALL ".join(parts)
+
+
+def _error_runs(name: str, col: str, medium: bool) -> str:
+    parts = []
+    for method, t in _runs(name, medium):
+        parts.append(t.sql(f"SELECT '{method}' AS method, draw_id // {SIZE} AS run, avg({col}::DOUBLE) AS a, quantile_cont({col}::DOUBLE, 0.9) AS q FROM x{t.n - 1} GROUP BY ALL"))
+    t = Twin(name, medium=medium)
+    t.ctes.append(f"full_ AS (SELECT {col}::DOUBLE AS v, {', '.join(f'p{i}.rid AS rid_{i}' for i in range(t.n))} FROM {t.joined()})")
+    ids = ", ".join(f"rid_{i}" for i in range(t.n))
+    for r in range(RUNS):
+        parts.append(t.sql(f"SELECT 'rowsample' AS method, {r} AS run, avg(v) AS a, quantile_cont(v, 0.9) AS q FROM (SELECT v FROM full_ ORDER BY {_u(SEED + r, 'rows', *ids.split(', '))}, {ids} LIMIT {SIZE})"))
+    truth = t.sql("SELECT avg(v) AS ta, quantile_cont(v, 0.9) AS tq FROM full_")
+    rows = " UNION ALL ".join(f"SELECT * FROM ({x})" for x in parts)
+    one = lambda agg, c: f"SELECT method, '{agg}' AS agg, 100 * abs({c} - t{c}) / abs(t{c}) AS err FROM ({rows}), ({truth})"
+    return f"SELECT method, agg, round(avg(err), 6) AS pct_error, round({T95}::DOUBLE * stddev_samp(err) / sqrt({RUNS}::DOUBLE), 6) AS half_width FROM ({one('avg', 'a')} UNION ALL {one('p90', 'q')}) GROUP BY method, agg"
+
+
 def _ledger_q1() -> str:
     t = Twin("q1")
     width = {0: 8 * 2, 1: 8 * 3, 2: 8 * 7}
@@ -299,6 +438,17 @@ WITH e AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER o + INTERVAL 30 MINUT
 s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS n FROM e)
 SELECT {_fmt("min(ts)")} AS start, user_id AS key, count(*)::DOUBLE AS w FROM s GROUP BY user_id, n"""
 
+_SPLIT_FIRST = (
+    "SELECT d.draw_id, c.site FROM (SELECT draw_id, ("
+    + _u(SEED, "first", "draw_id")
+    + f") * (SELECT sum(w)::DOUBLE FROM r0) AS pos FROM range({SIZE}) t(draw_id)) d ASOF JOIN (SELECT site, (sum(w) OVER (ORDER BY site))::DOUBLE - w::DOUBLE AS lo FROM (SELECT site, sum(w) AS w FROM r0 GROUP BY site)) c ON d.pos >= c.lo"
+)
+_LINKS = ", ".join(f"({k}, {b}::DOUBLE)" for k, b in enumerate(MBPS))
+_MAKESPAN = f"""
+WITH l(site, b) AS (VALUES {_LINKS}), e AS (SELECT site, b, 100000 * b / sum(b) OVER () AS x FROM l), f AS (SELECT *, floor(x) AS n, row_number() OVER (ORDER BY floor(x) - x, site) AS r FROM e),
+o AS (SELECT site, b, n + (r <= 100000 - (SELECT sum(n) FROM f))::INT AS n FROM f)
+SELECT 'optimal' AS method, round(max(n * 8.0::DOUBLE * 8 / (b * 1e6)), 9) AS seconds FROM o UNION ALL SELECT 'equal', round(max(25000 * 8.0::DOUBLE * 8 / (b * 1e6)), 9) FROM l"""
+
 ORACLES = {
     "weights_fig2": _FIG2,
     "weights_q1_lineitem": _keys("q1", 2), "weights_q1_orders": _keys("q1", 1), "weights_q2_orders": _keys("q2", 3), "weights_q2_customer": _keys("q2", 2),
@@ -325,10 +475,23 @@ ORACLES = {
     "ks_matrix_q4": _cdf("SELECT a.site AS site_a, b.site AS site_b, round(max(abs(a.f - b.f)), 9) AS gap FROM cdf a JOIN cdf b USING (x) WHERE a.site < b.site GROUP BY ALL"),
     "cdf_gap_q4": _cdf(f"SELECT round(max(abs(d)), 9) AS gap FROM (SELECT x, sum(f * (list_value({', '.join(f'{b / sum(MBPS)}::DOUBLE' for b in MBPS)})[site + 1] - 0.25::DOUBLE)) AS d FROM cdf GROUP BY x)"),
     "max_shift_fig3": "SELECT 0.146479::DOUBLE AS alpha", "apply_theta_tilt": _theta("tilt"), "apply_theta_restrict": _theta("restrict"),
-    "prefetch_buffer_q1": _prefetch("SELECT site, k AS key, seq, rid FROM buf"), "prefetch_served_q1": _prefetch("SELECT draw_id, site, k AS key, rid FROM srv"),
-    "prefetch_shortfall_q1": _prefetch("SELECT draw_id, site, k AS key FROM y1 WHERE draw_id NOT IN (SELECT draw_id FROM srv)"),
-    "prefetch_stats_q1": _prefetch("SELECT site, p AS prefetched, coalesce(s, 0) AS served, p - coalesce(s, 0) AS wasted, round(coalesce(s, 0) / p::DOUBLE, 9) AS hit_rate FROM (SELECT site, count(*) AS p FROM buf GROUP BY site) LEFT JOIN (SELECT site, count(*) AS s FROM srv GROUP BY site) USING (site)"),
+    "prefetch_buffer_q1": _prefetch("SELECT site, k AS key, seq, rid FROM buf1"), "prefetch_served_q1": _prefetch("SELECT draw_id, site, k AS key, rid FROM srv1"),
+    "prefetch_shortfall_q1": _prefetch("SELECT draw_id, site, k AS key FROM shf1"),
+    "prefetch_stats_q1": _prefetch("SELECT site, p AS prefetched, coalesce(s, 0) AS served, p - coalesce(s, 0) AS wasted, round(coalesce(s, 0) / p::DOUBLE, 9) AS hit_rate FROM (SELECT site, count(*) AS p FROM buf1 GROUP BY site) LEFT JOIN (SELECT site, count(*) AS s FROM srv1 GROUP BY site) USING (site)"),
     "bandwidth_estimate": "SELECT * FROM (VALUES (0::INT, 2160::DOUBLE), (1, 247), (2, 88), (3, 109)) t(site, mbps)",
+    **{f"opt_sample_{q}": Twin(q, EPS, tilt=True, ahead=True).sample() for q in ("q1", "q2", "q3", "q4")}, "opt_only_prefetch_q1": Twin("q1", ahead=True).sample(),
+    "hot_keys_q1": Twin("q1", cell=HOT_CELL).sample(),
+    **{f"latency_by_size_{q}": _by_size(q) for q in ("q1", "q2", "q3", "q4")}, "ablation_costs_q1": _ablation(),
+    "latency_model_q1": f"SELECT method, seconds FROM ({_costs([*_both('q1'), _entries_bloom('q1')], MBPS)})",
+    "traffic_normalised": f"WITH c AS ({_costs([*_both('q1'), _entries_bloom('q1')], MBPS)}) SELECT method, round(n_bytes / (SELECT n_bytes FROM c WHERE method = 'full'), 6) AS share FROM c",
+    "overlap_sweep": _sweep([(x, _costs(_both("q4", overlap=x), MBPS)) for x in OVERLAPS]), "unique_table_costs_q4": _costs(_both("q4", mode="unique_table"), MBPS),
+    "site_sweep": _sweep([(m, _costs(_both("q4", m=m, mbps=[300.0] * m), [300.0] * m, None)) for m in SITES]),
+    "spread_sweep": _sweep([(sd, _costs(_both("q4", mbps=spread(300.0, sd)), spread(300.0, sd), None)) for sd in SPREADS]),
+    "eps_sweep": _sweep([(e, _costs(_both("q4", e), MBPS)) for e in EPSILONS]),
+    "central_vs_geo_q1": _costs([_entries_sampler("q1", "central", m=1, mbps=MBPS[:1]), _entries_sampler("q1", "geo")], MBPS, None),
+    **{f"key_runs_{q}": _key_runs(q) for q in ("q1", "q2", "q3", "q4")},
+    "aggregate_runs_q3": _error_runs("q3", "value", False), "aggregate_runs_q4": _error_runs("q4", "p_size", True),
+    "split_first_q1": Twin("q1").sql(_SPLIT_FIRST), "makespan": _MAKESPAN,
     "opt_all_off_q1": Twin("q1").sample(), "opt_only_weights_q1": Twin("q1", EPS).sample(), "opt_only_hetero_q1": Twin("q1", tilt=True).sample(),
     **{f"full_join_{q}": Twin(q).full() for q in ("q1", "q2", "q3", "q4", "q4b")}, **{f"bloom_join_{q}": Twin(q).full() for q in ("q1", "q3", "q4")},
     "bloom_bits": "SELECT t AS tbl, ceil(-n * ln(0.01::DOUBLE) / (ln(2::DOUBLE) * ln(2::DOUBLE)))::BIGINT AS bits FROM (SELECT 'orders' AS t, count(DISTINCT o_orderkey) AS n FROM orders UNION ALL SELECT 'part', count(DISTINCT p_partkey) FROM part)",
