@@ -1,18 +1,21 @@
 """Visible text of HTML pages: a tree builder with implied tags, visibility rules, and a rendering that keeps the layout.
 
 The builder closes what authors leave open (the head before content, paragraphs before blocks, list items, table parts), drops elements that never show and
-those hidden by attribute or inline style. Rendering collapses white space, separates blocks, marks list items, and pads table cells so
-that columns stand under each other. Pages are read where they lie; nothing is shuffled and a page is all that a step holds.
+those hidden by attribute or inline style (what is visible again inside an invisible element shows). Rendering collapses white space,
+separates blocks, marks and numbers list items, puts captions above their tables and pads cells so that columns stand under each other,
+with cells that span rows or columns in their places. Neither step recurses. Pages are read where they lie; nothing is shuffled and a page is all that a step holds.
 
 Defined results: a null or empty page gives empty text; repeated rows are rendered each on its own; broken markup never fails, what is
-not a tag is text; elements nested deeper than 256 become siblings; columns with an output's name are replaced, others are kept.
+not a tag is text, however deep elements are nested; columns with an output's name are replaced, others are kept.
 """
 
 from __future__ import annotations
 
 import html
 import re
-from collections.abc import Iterator
+import unicodedata
+from collections.abc import Generator, Iterator
+from typing import Any
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -35,9 +38,9 @@ CLOSES = {  # an opening tag ends these open elements, up to a barrier
 }
 _NAME = re.compile(r"[a-zA-Z][^\s/>]*")
 _ATTR = re.compile(r"""[\s/]*([^\s=>/"'][^\s=>/]*)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]*)))?""")
-_GONE = re.compile(r"(?:^|;)\s*(?:display\s*:\s*none|visibility\s*:\s*(?:hidden|collapse))", re.I)
+_GONE = re.compile(r"(?:^|;)\s*display\s*:\s*none", re.I)
+_VISIBILITY = re.compile(r"(?:^|;)\s*visibility\s*:\s*(visible|hidden|collapse)", re.I)
 _SPACE = re.compile(r"[ \t\n\r\f]+")
-DEEPEST = 256
 
 
 class Node:
@@ -50,6 +53,15 @@ class Node:
         a = self.attrs
         return self.tag not in UNSEEN and "hidden" not in a and not (self.tag == "input" or "style" in a and _GONE.search(a["style"]))
 
+    def visible(self, inherited: bool) -> bool:
+        own = _VISIBILITY.search(self.attrs["style"]) if "style" in self.attrs else None
+        return own[1].lower() == "visible" if own else inherited
+
+    def number(self, name: str, default: int, least: int, most: int) -> int:
+        """An attribute that is a whole number, within bounds."""
+        x = re.match(r"\s*(-?\d{1,9})", self.attrs.get(name, ""))
+        return min(most, max(least, int(x[1]))) if x else default
+
 
 def build(page: str) -> Node:
     """The tree of a page; strings among the children are text."""
@@ -102,7 +114,7 @@ def build(page: str) -> Node:
                 node.children.append(html.unescape(page[at:end]))
             close = page.find(">", end)
             at = n if end >= n or close < 0 else close + 1
-        elif tag not in VOID and len(stack) < DEEPEST:
+        elif tag not in VOID:
             stack.append(node)
     return root
 
@@ -133,7 +145,7 @@ def _imply(stack: list[Node], tag: str) -> None:
                 break
             if stack[k].tag in BLOCKS or stack[k].tag in ("td", "th"):
                 break
-    if tag in ("td", "th") and stack[-1].tag in ("table", "tbody", "thead", "tfoot") and len(stack) < DEEPEST:
+    if tag in ("td", "th") and stack[-1].tag in ("table", "tbody", "thead", "tfoot"):
         row = Node("tr", {})
         stack[-1].children.append(row)
         stack.append(row)
@@ -166,87 +178,167 @@ class _Page:
         self.mark = ""
 
 
-def _cell(node: Node) -> str:
+Step = Generator["Step", Any, Any]
+
+
+def _run(first: Step) -> Any:
+    """Run a step and the steps it yields, each of which gets its result back: depth costs memory, not the interpreter's stack."""
+    stack, value = [first], None
+    while stack:
+        try:
+            stack.append(stack[-1].send(value))
+            value = None
+        except StopIteration as end:
+            stack.pop()
+            value = end.value
+    return value
+
+
+def _cell(node: Node, seen: bool) -> Step:
     inner = _Page()
-    _render(node, inner)
+    yield _render(node, inner, seen)
     inner.end()
     return " ".join(x for x in inner.lines if x)
 
 
-def _rows(node: Node) -> Iterator[list[str]]:
-    for child in node.children:
-        if isinstance(child, Node) and child.shows():
-            if child.tag == "tr":
-                yield [_cell(c) for c in child.children if isinstance(c, Node) and c.tag in ("td", "th") and c.shows()]
-                stray = [c for c in child.children if not (isinstance(c, Node) and c.tag in ("td", "th"))]
-                left = _cell(_wrap(stray))
-                if left:
-                    yield [left]
-            elif child.tag in ("thead", "tbody", "tfoot"):
-                yield from _rows(child)
-            else:
-                yield [_cell(_wrap([child]))]
-        elif isinstance(child, str) and child.strip():
-            yield [_SPACE.sub(" ", child).strip()]
-
-
 def _wrap(children: list) -> Node:
     node = Node("span", {})
     node.children = children
     return node
 
 
-def _table(node: Node, out: _Page) -> None:
-    rows = [r for r in _rows(node) if any(r)]
-    widths = [max(len(r[k]) for r in rows if len(r) > k) for k in range(max(map(len, rows), default=0))]
-    for r in rows:
-        out.put("  ".join(c.ljust(w) for c, w in zip(r, widths, strict=False)).rstrip())
+Cell = tuple[str, int, int]  # text, columns, rows
 
 
-def _render(node: Node, out: _Page) -> None:
-    number = 0
+def _rows(node: Node, seen: bool, captions: list[str]) -> Step:
+    """The rows of a table or a part of one; what stands between rows is a row of its own."""
+    rows: list[list[Cell]] = []
+    for child in node.children:
+        if isinstance(child, str):
+            if seen and child.strip():
+                rows.append([(_SPACE.sub(" ", child).strip(), 1, 1)])
+        elif not child.shows():
+            continue
+        elif child.tag == "caption":
+            captions.append((yield _cell(child, child.visible(seen))))
+        elif child.tag == "tr":
+            row, stray, own = [], [], child.visible(seen)
+            for c in child.children:
+                if isinstance(c, Node) and c.tag in ("td", "th"):
+                    if c.shows():
+                        text = yield _cell(c, c.visible(own))
+                        row.append((text, c.number("colspan", 1, 1, 1000), c.number("rowspan", 1, 1, 65534)))
+                else:
+                    stray.append(c)
+            rows.append(row)
+            left = (yield _cell(_wrap(stray), own)) if stray else ""
+            if left:
+                rows.append([(left, 1, 1)])
+        elif child.tag in ("thead", "tbody", "tfoot"):
+            rows += yield _rows(child, child.visible(seen), captions)
+        else:
+            rows.append([((yield _cell(_wrap([child]), seen)), 1, 1)])
+    return rows
+
+
+def _width(s: str) -> int:
+    """Columns that a text takes on a screen: wide characters two, combining ones none."""
+    if s.isascii():
+        return len(s)
+    return sum(0 if unicodedata.combining(c) else 2 if unicodedata.east_asian_width(c) in "WF" else 1 for c in s)
+
+
+def _table(node: Node, out: _Page, seen: bool) -> Step:
+    captions: list[str] = []
+    rows = yield _rows(node, seen, captions)
+    grid: list[list[tuple[int, str, int]]] = []
+    busy: dict[int, int] = {}  # column: rows that a cell from above still takes
+    for row in rows:
+        placed, column = [], 0
+        taken, busy = busy, {c: n - 1 for c, n in busy.items() if n > 1}
+        for text, columns, down in row:
+            while column in taken:
+                column += 1
+            placed.append((column, text, columns))
+            if down > 1:
+                busy.update(dict.fromkeys(range(column, column + columns), down - 1))
+            column += columns
+        grid.append(placed)
+    widths: dict[int, int] = {}
+    for c, text, columns in (x for row in grid for x in row):
+        if columns == 1:
+            widths[c] = max(widths.get(c, 0), _width(text))
+    starts, at = {}, 0
+    for c in range(max((c for row in grid for c, _, _ in row), default=-1) + 1):
+        starts[c] = at
+        at += widths.get(c, 0) + 2
+    for text in captions:
+        if text:
+            out.put(text)
+    for row in grid:
+        line, wide = "", 0
+        for c, text, _ in row:
+            pad = max(starts[c] - wide, 2 if line else 0)
+            line, wide = line + " " * pad + text, wide + pad + _width(text)
+        if line.strip(" "):
+            out.put(line.rstrip())
+
+
+def _render(node: Node, out: _Page, seen: bool = True) -> Step:
+    number = node.number("start", 1, -(10**9), 10**9) if node.tag == "ol" else 1
     for child in node.children:
         if isinstance(child, str):
-            out.add(child)
+            if seen:
+                out.add(child)
             continue
         if not child.shows():
             continue
-        tag = child.tag
+        tag, own = child.tag, child.visible(seen)
         if tag == "br":
             out.end() if out.line.strip(" ") else out.end(1)
         elif tag == "pre":
             out.end(1)
-            for line in _plain(child).strip("\n").split("\n"):
+            parts: list[str] = []
+            yield _plain(child, own, parts)
+            for line in "".join(parts).strip("\n").split("\n"):
                 out.put(line.rstrip())
             out.end(1)
         elif tag == "table":
             out.end(1)
-            _table(child, out)
+            yield _table(child, out, own)
             out.end(1)
         elif tag == "li":
-            number += 1
+            number = child.number("value", number, -(10**9), 10**9)
             out.end()
             held, mark = out.indent, f"{number}. " if node.tag == "ol" else "- "
             out.indent, out.mark = held + " " * len(mark), mark
-            _render(child, out)
+            yield _render(child, out, own)
             out.end()
             out.indent, out.mark = held, ""
+            number += 1
         elif tag in BLOCKS:
             blank = int(tag in SPACED and not (tag in ("ul", "ol") and node.tag == "li"))
             out.end(blank)
-            _render(child, out)
+            yield _render(child, out, own)
             out.end(blank)
         else:
-            _render(child, out)
+            yield _render(child, out, own)
 
 
-def _plain(node: Node) -> str:
-    return "".join(c if isinstance(c, str) else "\n" if c.tag == "br" else _plain(c) if c.shows() else "" for c in node.children)
+def _plain(node: Node, seen: bool, parts: list[str]) -> Step:
+    for c in node.children:
+        if isinstance(c, str):
+            if seen:
+                parts.append(c)
+        elif c.tag == "br":
+            parts.append("\n")
+        elif c.shows():
+            yield _plain(c, c.visible(seen), parts)
 
 
 def page_text(page: str) -> str:
     out = _Page()
-    _render(build(page), out)
+    _run(_render(build(page), out))
     out.end()
     return "\n".join(out.lines)
 
