@@ -3,8 +3,8 @@
 Every rolling pair of a text's words is hashed and joined with the positions of the licence templates (a broadcast of a few hundred
 constant rows). A hit says: template position ``t`` may lie at word ``p``; the words themselves are compared at once (and the third word
 too, where the template has one). Hits of one template on the same diagonal ``p - t`` are votes for the same copy of it. Neighbouring
-diagonals (inserted or lost words) are merged, and a merged span is a find if it is not much longer than the template and enough of the
-template's positions voted. A short phrase is a template with one position, so every hit of it is a place.
+diagonals (inserted or lost words) are merged; a merged span is verified by its length and by how many different positions of the
+template voted in it, so that a few words which a text repeats stay one vote each. A short phrase is a template with one position, so every hit of it is a place.
 
 One pass over the texts: each row sends one marker and its verified hits to the aggregation, never its words.
 
@@ -40,6 +40,8 @@ def template_rows(spark, phrases: dict[str, str], openings: dict[str, str]) -> D
     rows = []
     for k, (text, label, base) in enumerate([*((t, x, True) for t, x in phrases.items()), *((t, x, False) for t, x in openings.items())]):
         words = text.split()
+        if len(words) > 64:
+            raise ValueError("a template has 64 words at most: the positions that voted are the bits of a number")
         for i in range(len(words) - 1 if len(words) == 2 else len(words) - 2):
             places = len(words) - 1 if len(words) == 2 else len(words) - 2
             rows.append((k, label, base, len(words), places, i, words[i], words[i + 1], words[i + 2] if len(words) > 2 else None))
@@ -65,18 +67,18 @@ def scan(docs: DataFrame, phrases: dict[str, str] = PHRASES, openings: dict[str,
     hits = rows.join(templates, (F.col("hash") == F.col("t_hash")) & (F.col("pos") >= 0) & agree, "left")
     hits = hits.filter((F.col("pos") < 0) | F.col("tid").isNotNull())
     hits = hits.withColumn("n", F.when(F.col("pos") < 0, F.size("words"))).select(
-        "rid", "doc_id", "n", "pos", "tid", "label", "base", "t_len", "places", (F.col("pos") - F.col("t_pos")).alias("diagonal")
+        "rid", "doc_id", "n", "pos", "tid", "label", "base", "t_len", "places", "t_pos", (F.col("pos") - F.col("t_pos")).alias("diagonal")
     )
     template = ("tid", "label", "base", "t_len", "places")
     votes = hits.groupBy("rid", "doc_id", *template, "diagonal").agg(
-        F.max("n").alias("n"), F.count("tid").alias("votes"), F.min("pos").alias("first"), F.max("pos").alias("last")
+        F.max("n").alias("n"), F.bit_or(F.expr("shiftleft(1L, t_pos)")).alias("votes"), F.min("pos").alias("first"), F.max("pos").alias("last")
     )
     along = Window.partitionBy("rid", "tid").orderBy("diagonal")
     far = (F.col("diagonal") - F.lag("diagonal").over(along) > F.lit(max_shift)) | F.col("base")
     votes = votes.withColumn("cut", F.coalesce(far, F.lit(True)).cast("int"))
     votes = votes.withColumn("part", F.sum("cut").over(along.rowsBetween(Window.unboundedPreceding, 0)))
     spans = votes.groupBy("rid", "doc_id", *template, "part").agg(
-        F.max("n").alias("n"), F.sum("votes").alias("votes"), F.min("first").alias("start"), F.max("last").alias("last")
+        F.max("n").alias("n"), F.bit_count(F.bit_or("votes")).alias("votes"), F.min("first").alias("start"), F.max("last").alias("last")
     )
     share = F.least(F.col("votes") / F.col("places"), F.lit(1.0))
     end = F.least(F.col("last") + F.when(F.col("t_len") > 2, 3).otherwise(2), F.col("start") + F.col("t_len") + max_shift * 4)
