@@ -1,7 +1,7 @@
 """Secret scan with an incremental ledger of blobs, in DataFrame functions alone.
 
 A blob is a text by its content address (SHA-256). The ledger, a Parquet folder partitioned by rule version, holds one row for each blob
-that was ever scanned with that version: its spans, or none. ``update`` scans only the (blob, rule version) pairs that the ledger lacks,
+that was ever scanned with that version: its spans, or none. The version is made of the rules themselves. ``update`` scans only the (blob, rule version) pairs that the ledger lacks,
 whichever documents or older versions of documents they come from; ``findings`` joins the ledger back to all documents.
 
 For every unseen blob one document that holds it is picked from thin (address, id) rows; only those documents' texts are scanned. A
@@ -14,6 +14,7 @@ without an id are kept; an empty table leaves the ledger as it was; other column
 
 from __future__ import annotations
 
+import zlib
 from typing import NamedTuple
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -41,10 +42,14 @@ MORE_RULES = (
     Rule("chat", r"xox[abprs]-[A-Za-z0-9-]{10,}"),
 )
 RULES = BASE_RULES + MORE_RULES
-RULE_VERSION = 1
 _LEDGER = "blob string, spans array<struct<start:int,rank:int,kind:string,end:int>>, rule_version int"
 
 
+def version_of(rules: tuple[Rule, ...]) -> int:
+    """A rule set's version, from its rules: changed rules are another version by themselves."""
+    return zlib.crc32(repr([tuple(r) for r in rules]).encode()) & 0x7FFFFFFF
+
+
 def addresses(docs: DataFrame) -> DataFrame:
     """(doc_id, blob) of every document."""
     return docs.select("doc_id", F.sha2(F.coalesce(F.col("text"), F.lit("")), 256).alias("blob"))
@@ -94,19 +99,20 @@ def spans_of(blobs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     return rows.groupBy("blob").agg(F.array_sort(F.collect_list(span)).alias("spans"))
 
 
-def update(docs: DataFrame, held: DataFrame, path: str, rules: tuple[Rule, ...] = RULES, rule_version: int = RULE_VERSION) -> DataFrame:
-    """Scan what the ledger lacks and add it; returns the ledger's rows of this rule version. held: ``addresses`` of the documents."""
-    spark = docs.sparkSession
+def update(docs: DataFrame, held: DataFrame, path: str, rules: tuple[Rule, ...] = RULES, rule_version: int | None = None) -> DataFrame:
+    """Scan what the ledger lacks and add it; returns the ledger's rows of this rule version, each blob once, however often a retried or
+    concurrent update added it. held: ``addresses`` of the documents."""
+    spark, rule_version = docs.sparkSession, version_of(rules) if rule_version is None else rule_version
     done = ledger(spark, path).filter(F.col("rule_version") == rule_version).select("blob")
     one = held.groupBy("blob").agg(F.min("doc_id").alias("_id")).join(done, "blob", "left_anti").withColumnRenamed("blob", "_blob")
     texts = docs.select("doc_id", "text", F.sha2(F.coalesce(F.col("text"), F.lit("")), 256).alias("blob"))
     new = texts.join(one.hint("shuffle_hash"), (F.col("blob") == F.col("_blob")) & F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi")
     found = spans_of(new.select("blob", "text"), rules).withColumn("rule_version", F.lit(rule_version))
     found.write.mode("append").partitionBy("rule_version").parquet(path)
-    return ledger(spark, path).filter(F.col("rule_version") == rule_version)
+    return settle(ledger(spark, path).filter(F.col("rule_version") == rule_version).dropDuplicates(["blob"]), "ledger_rows")
 
 
-def findings(docs: DataFrame, path: str, rules: tuple[Rule, ...] = RULES, rule_version: int = RULE_VERSION) -> DataFrame:
+def findings(docs: DataFrame, path: str, rules: tuple[Rule, ...] = RULES, rule_version: int | None = None) -> DataFrame:
     """(doc_id, blob, spans) of every document, after the ledger at ``path`` was brought up to date."""
     held = settle(addresses(docs), "addresses")
     rows = update(docs, held, path, rules, rule_version).select(F.col("blob").alias("_blob"), "spans")

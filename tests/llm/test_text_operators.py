@@ -597,3 +597,49 @@ def test_registered_queries():
 
     assert {int(n[2:].split("_")[0]) for n in QUERIES if n.startswith("op")} == set(range(1, 11)) and "pipeline" in QUERIES and set(ORACLES) <= set(QUERIES)
     assert F is not None
+
+
+# --- what pages, licences and ledgers came to grief on --------------------------------------------------------------------------------
+
+
+@pytest.mark.parametrize(
+    ("page", "text"),
+    [
+        ("<div>" * 3000 + "<span hidden>SECRET</span>a<p style='display:none'>GONE</p>seen", "aseen"),
+        ("<table><caption>Of all things</caption><tr><td>a<td>b</tr><tr><td>cc<td>d</table>", "Of all things\na   b\ncc  d"),
+        ("<table><tr><td rowspan=2>a<td>b</tr><tr><td>c</tr><tr><td>d<td>e</table>", "a  b\n   c\nd  e"),
+        ("<table><tr><td colspan=2>long heading<td>x</tr><tr><td>a<td>b<td>c</table>", "long heading  x\na  b  c"),
+        ("<table><tr><td>\u6f22\u5b57<td>a</tr><tr><td>b<td>c</table>", "\u6f22\u5b57  a\nb     c"),
+        ("<ol start=4><li>a<li>b<li value=9>c<li>d</ol>", "4. a\n5. b\n9. c\n10. d"),
+        ("<p style='visibility:hidden'>no <b style='visibility: visible'>yes</b> no", "yes"),
+        ("<pre>a\n  b<span style='visibility:hidden'>c</span></pre>", "a\n  b"),
+    ],
+)
+def test_html_layout(page, text):
+    assert html_text.page_text(page) == text
+
+
+def test_html_empty_and_long(spark):
+    schema = "page_id long, html string, text string"
+    assert html_text.extract(spark.createDataFrame([], schema)).count() == 0
+    long = "<p>word " * 200_000
+    got = html_text.extract(spark.createDataFrame([(1, long, "x"), (1, long, "x"), (None, None, None)], schema)).collect()
+    assert sorted(len(r.text.split()) for r in got) == [0, 200_000, 200_000]
+
+
+def test_license_votes_are_positions(spark):
+    rows = [(1, "by 4 0 by 4 0 by 4 0 by 4 0"), (2, "Licensed under CC BY 4.0."), (2, "Licensed under CC BY 4.0."), (3, None), (None, "x " * 5000)]
+    got = licenses.digest(licenses.scan(spark.createDataFrame([(*r, 1) for r in rows], SCHEMA + ", label int"))).collect()
+    assert Counter((r.doc_id, r.labels, r.score) for r in got) == Counter({(1, "", 0.0): 1, (2, "cc-by", 1.0): 2, (3, "", 0.0): 1, (None, "", 0.0): 1})
+    assert licenses.scan(spark.createDataFrame([], SCHEMA)).count() == 0
+
+
+def test_ledger_added_twice(spark):
+    df = spark.createDataFrame([(1, "token = abcdefgh1"), (2, "token = abcdefgh1"), (3, "none")], SCHEMA)
+    path = shared_dir(spark, "twice")
+    held = secrets.addresses(df)
+    once = sorted(map(str, secrets.findings(df, path).collect()))
+    found = secrets.spans_of(df.join(held, "doc_id").select("blob", "text")).withColumn("rule_version", F.lit(secrets.version_of(secrets.RULES)))
+    found.write.mode("append").partitionBy("rule_version").parquet(path)  # as a retried update would
+    assert sorted(map(str, secrets.findings(df, path).collect())) == once and len(once) == 3
+    assert secrets.version_of(secrets.RULES) != secrets.version_of(secrets.BASE_RULES)
