@@ -46,6 +46,48 @@ def theta_join(left: DataFrame, right: DataFrame, cond: Column) -> DataFrame:
     return left.crossJoin(right).filter(cond)
 
 
+def cross(left: DataFrame, right: DataFrame) -> DataFrame:
+    """All pairs, for grids: the right side must be small by the plan's own size estimate, and is broadcast."""
+    size = int(str(right._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    if size > BROADCAST_BYTES:
+        raise ValueError(f"the right side of a cross join may take {BROADCAST_BYTES} bytes, not {size}")
+    return left.crossJoin(F.broadcast(right))
+
+
+def sort(df: DataFrame, *order: Column | str, inside: bool = False) -> DataFrame:
+    """A global order by ranges, or with ``inside`` an order of each partition without a shuffle."""
+    return df.sortWithinPartitions(*order) if inside else df.orderBy(*order)
+
+
+def page(df: DataFrame, rows: int, skip: int, *order: Column) -> DataFrame:
+    """Rows skip + 1 .. skip + rows of the order; each task keeps no more than these before the last step."""
+    return df.orderBy(*order).offset(skip).limit(rows)
+
+
+def unpivot(df: DataFrame, keys: list[str], cols: list[str], name: str = "name", value: str = "value") -> DataFrame:
+    return df.unpivot(keys, cols, name, value)
+
+
+def weighted_quantile(df: DataFrame, group: list[str], value: str, weight: str, q: float, points: int = 256) -> DataFrame:
+    """(group, value): the least value up to which a share q of the group's weight lies; null is a group like any other.
+
+    Weights of equal values are summed first, then those between ``points`` quantiles of all values; only the cell that holds a group's
+    answer is put in order, so no task sorts a whole group. Rows whose value or weight is null, or whose weight isn't positive, don't count.
+    """
+    own = df.filter((F.col(weight) > 0) & F.col(value).isNotNull()).groupBy(*group, value).agg(F.sum(weight).alias("_w"))
+    grid = own.agg(F.percentile_approx(value, [(k + 1) / points for k in range(points)], 10_000).alias("x")).first()["x"]  # ``points`` numbers
+    marks = F.array(*(F.lit(x) for x in sorted(set(grid or []))))
+    own = own.withColumn("_cell", F.size(F.filter(marks, lambda x: x < F.col(value))) if grid else F.lit(0))
+    run = lambda w: F.sum("_w").over(w.rowsBetween(Window.unboundedPreceding, 0))
+    cells = own.groupBy(*group, "_cell").agg(F.sum("_w").alias("_w"))
+    all_ = Window.partitionBy(*group)
+    cells = cells.select(*group, "_cell", (run(all_.orderBy("_cell")) - F.col("_w")).alias("_base"), (F.lit(float(q)) * F.sum("_w").over(all_)).alias("_need"), "_w")
+    hit = cells.filter(F.col("_base") + F.col("_w") >= F.col("_need")).groupBy(*group).agg(F.min(F.struct("_cell", "_base", "_need")).alias("_hit"))
+    same = [F.col(f"a.{c}").eqNullSafe(F.col(f"b.{c}")) for c in group] + [F.col("a._cell") == F.col("b._hit._cell")]
+    near = own.alias("a").join(hit.alias("b"), same).select(*[F.col(f"a.{c}").alias(c) for c in group], F.col(f"a.{value}").alias(value), "_w", "_hit")
+    return near.withColumn("_c", run(all_.orderBy(value)) + F.col("_hit._base")).filter("_c >= _hit._need").groupBy(*group).agg(F.min(value).alias(value))
+
+
 def topk(df: DataFrame, k: int, *order: Column) -> DataFrame:
     return df.orderBy(*order).limit(k)
 
@@ -89,12 +131,16 @@ def percentile(df: DataFrame, col: str, q: float, exact: bool = True) -> DataFra
 
 
 def sketch(df: DataFrame, col: str, kind: str) -> DataFrame:
-    """Distinct counts (hll), quantiles (kll) by mergeable sketches; sizes don't grow with the rows."""
+    """Distinct counts (hll, theta), quantiles (kll), most frequent values (top) by mergeable sketches; sizes don't grow with the rows."""
+    if kind == "theta":
+        return df.agg(F.expr(f"theta_sketch_estimate(theta_sketch_agg({col}))").alias("value"))
+    if kind == "top":
+        return df.agg(F.expr(f"approx_top_k({col}, 10)").alias("t")).select(F.explode("t").alias("t")).select("t.item", F.col("t.count").alias("n"))
     if kind == "hll":
         return df.agg(F.hll_sketch_estimate(F.hll_sketch_agg(col)).alias("value"))
     if kind == "kll":
         return df.agg(F.expr(f"kll_sketch_get_quantile_double(kll_sketch_agg_double({col}), 0.5D)").alias("value"))
-    raise ValueError(f"kind is hll or kll, not {kind!r}")
+    raise ValueError(f"kind is hll, theta, kll or top, not {kind!r}")
 
 
 def lateral_topk(df: DataFrame, groups: DataFrame, key: str, k: int, order: str) -> DataFrame:

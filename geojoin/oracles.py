@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from .sources.placement import REGIONS, ROW_TAGS, spread
-from .workloads import CHAINS, EPS, EPSILONS, GRID, HOMES, HOT_CELL, OVERLAPS, RIDS, ROWS, RUNS, SEED, SITES, SIZE, SIZES, SPREADS, T95
+from .workloads import CHAINS, EPS, EPSILONS, GRID, HOMES, HOT_CELL, OVERLAPS, RIDS, ROWS, RUN_EPSILONS, RUNS, SEED, SITES, SIZE, SIZES, SPREADS, T95
 
 _DEC = "DECIMAL(38,12)"
 MBPS = [s.mbps for s in REGIONS]
@@ -301,9 +301,9 @@ def _runs(name: str, medium: bool = False) -> list[tuple[str, str]]:
     return [("exact", Twin(name, medium=medium, size=RUNS * SIZE).all()), ("optimised", Twin(name, EPS, medium=medium, tilt=True, ahead=True, size=RUNS * SIZE).all())]
 
 
-def _key_runs(name: str) -> str:
+def _key_runs(name: str, eps: tuple[float, ...] = ()) -> str:
     parts = []
-    for method, t in _runs(name):
+    for method, t in [(str(e), Twin(name, e, tilt=True, ahead=True, size=RUNS * SIZE).all()) for e in eps] or _runs(name):
         exact = Twin(name)
         cell = _u(SEED, "cell", "rid")
         expected = exact.sql(f"SELECT floor(64.0::DOUBLE * ({cell}))::INT AS cell, {SIZE}::DOUBLE * sum(w)::DOUBLE / (SELECT sum(w)::DOUBLE FROM r0) AS e FROM r0 GROUP BY ALL")
@@ -395,6 +395,23 @@ def _estimate() -> str:
     )
 
 
+def _estimates(agg: str) -> str:
+    """Sum, mean or 90th percentile of the price over the join from a sample of it, with the interval's ends."""
+    t, z = Twin("q1").all(), 1.959963984540054
+    v, n = "l_extendedprice::DOUBLE", f"{SIZE}::DOUBLE"
+    total = "(SELECT sum(w)::DOUBLE FROM r0)"
+    est, half = {
+        "sum": (f"{total} * avg({v})", f"{total} * {z}::DOUBLE * sqrt(greatest(sum({v} * {v}) / {n} - (sum({v}) / {n}) * (sum({v}) / {n}), 0) / {n})"),
+        "avg": (f"avg({v})", f"{z}::DOUBLE * stddev_samp({v}) / sqrt({n})"),
+        "quantile": (None, None),
+    }[agg]
+    if agg == "quantile":
+        q = lambda x: f"round(quantile_cont({v}, {x!r}), 3)"
+        d = z * (0.9 * (1 - 0.9) / SIZE) ** 0.5
+        return t.sql(f"SELECT {q(0.9)} AS est, {q(0.9 - d)} AS lo, {q(0.9 + d)} AS hi FROM x2")
+    return t.sql(f"SELECT round({est}, 3) AS est, round({est} - {half}, 3) AS lo, round({est} + {half}, 3) AS hi FROM x2")
+
+
 def _countmin() -> str:
     t = Twin("q1")
     t.ctes += [
@@ -489,6 +506,9 @@ ORACLES = {
     "spread_sweep": _sweep([(sd, _costs(_both("q4", mbps=spread(300.0, sd)), spread(300.0, sd), None)) for sd in SPREADS]),
     "eps_sweep": _sweep([(e, _costs(_both("q4", e), MBPS)) for e in EPSILONS]),
     "central_vs_geo_q1": _costs([_entries_sampler("q1", "central", m=1, mbps=MBPS[:1]), _entries_sampler("q1", "geo")], MBPS, None),
+    "eps_runs_q4": _key_runs("q4", RUN_EPSILONS), **{f"estimate_{a}_q1": _estimates(a) for a in ("sum", "avg", "quantile")},
+    "stream_static_join": "SELECT event_id, c_nationkey FROM events JOIN customer ON user_id = c_custkey",
+    "stream_stream_join": "SELECT a.event_id, b.event_id AS then_event_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 3600 SECONDS WHERE a.event_id % 2 = 0 AND b.event_id % 2 = 1",
     **{f"key_runs_{q}": _key_runs(q) for q in ("q1", "q2", "q3", "q4")},
     "aggregate_runs_q3": _error_runs("q3", "value", False), "aggregate_runs_q4": _error_runs("q4", "p_size", True),
     "split_first_q1": Twin("q1").sql(_SPLIT_FIRST), "makespan": _MAKESPAN,

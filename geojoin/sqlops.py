@@ -64,6 +64,28 @@ def salted(spark, sf):
     return ops.salted_aggregate(load(spark, sf, "lineitem").select("l_suppkey", "l_linenumber", "l_orderkey"), ["l_suppkey"], "l_linenumber")
 
 
+def cross(spark, sf):
+    return ops.cross(load(spark, sf, "supplier").select("s_suppkey"), load(spark, sf, "region").select("r_regionkey"))
+
+
+def limit_offset(spark, sf):
+    return ops.page(load(spark, sf, "orders"), 50, 100, F.col("o_totalprice").desc(), F.col("o_orderkey")).select("o_orderkey")
+
+
+def lateral_topk(spark, sf):
+    lines = load(spark, sf, "lineitem").groupBy("l_orderkey", "l_suppkey").agg(F.sum("l_linenumber").alias("n"))
+    lines = lines.select("l_orderkey", (F.col("n") * 1_000_000 + F.col("l_suppkey")).alias("score"))
+    return ops.lateral_topk(lines, load(spark, sf, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey"), "l_orderkey", 2, "score").select("o_custkey", "l_orderkey", "score")
+
+
+def unpivot(spark, sf):
+    return ops.unpivot(load(spark, sf, "customer").select("c_custkey", F.length("c_name").cast("long").alias("name"), F.length("c_mktsegment").cast("long").alias("segment")), ["c_custkey"], ["name", "segment"], "part", "n")
+
+
+def weighted_quantile(spark, sf):
+    return ops.weighted_quantile(load(spark, sf, "lineitem"), ["l_returnflag"], "l_quantity", "l_linenumber", 0.9)
+
+
 _TS = "epoch(ts)::BIGINT"
 _PAIRS = {
     "ops_semi": _sql("SELECT o_orderkey FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)", "orders", "lineitem"),
@@ -81,6 +103,9 @@ _PAIRS = {
     "ops_union": _sql("SELECT c_nationkey AS k FROM customer UNION ALL SELECT s_nationkey FROM supplier", "customer", "supplier"),
     "ops_intersect": _sql("SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey FROM supplier", "customer", "supplier"),
     "ops_except": _sql("SELECT n_nationkey AS k FROM nation EXCEPT SELECT s_nationkey FROM supplier WHERE s_suppkey <= 10", "nation", "supplier"),
+    "ops_intersect_all": _sql("SELECT c_nationkey AS k FROM customer INTERSECT ALL SELECT s_nationkey FROM supplier", "customer", "supplier"),
+    "ops_except_all": _sql("SELECT c_nationkey AS k FROM customer EXCEPT ALL SELECT s_nationkey FROM supplier", "customer", "supplier"),
+    "ops_ntile": _sql("SELECT o_orderkey, CAST(ntile(4) OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS BIGINT) AS t, first_value(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS f, coalesce(nth_value(o_orderkey, 2) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING), -1) AS s FROM orders", "orders"),
     "ops_distinct": _sql("SELECT DISTINCT l_returnflag, l_linestatus FROM lineitem", "lineitem"),
     "ops_dispersion": _sql("SELECT l_returnflag, round(stddev_samp(l_quantity), 6) AS s, round(var_samp(l_quantity), 6) AS v, round(corr(l_quantity, l_extendedprice), 9) AS c, round(regr_slope(l_extendedprice, l_quantity), 6) AS b FROM lineitem GROUP BY l_returnflag", "lineitem"),
     "ops_filtered_agg": _sql("SELECT l_returnflag, count(*) FILTER (WHERE l_quantity > 25) AS n, count(DISTINCT l_suppkey) AS d, min(l_linenumber) AS lo, max(l_linenumber) AS hi FROM lineitem GROUP BY l_returnflag", "lineitem"),
@@ -127,6 +152,7 @@ def histogram(spark, sf):
 QUERIES |= {
     "ops_asof": asof, "ops_range": range_, "ops_theta": theta, "ops_topk_per_group": topk_per_group, "ops_range_frame": range_frame, "ops_pivot": pivot,
     "ops_salted_agg": salted, "ops_array": array_, "ops_json": json_, "ops_bit": bit, "ops_map": map_, "ops_percentile": percentile, "ops_histogram": histogram,
+    "ops_cross": cross, "ops_limit_offset": limit_offset, "ops_lateral_topk": lateral_topk, "ops_unpivot": unpivot, "ops_weighted_quantile": weighted_quantile,
 }
 ORACLES |= {
     "ops_asof": f"SELECT a.event_id, b.prior FROM (SELECT event_id, user_id, {_TS} AS s FROM events WHERE event_id % 2 = 0) a ASOF JOIN (SELECT user_id, {_TS} AS s, max(event_id) AS prior FROM events WHERE event_id % 2 = 1 GROUP BY ALL) b ON a.user_id = b.user_id AND a.s >= b.s",
@@ -141,5 +167,10 @@ ORACLES |= {
     "ops_bit": "SELECT o_orderstatus, bit_or(o_orderkey) AS o, bit_and(o_orderkey) AS a, bit_xor(o_orderkey) AS x FROM orders GROUP BY o_orderstatus",
     "ops_map": "SELECT n_regionkey, count(*)::INT AS n, min(n_nationkey) AS lo, max(n_name) AS hi FROM nation GROUP BY n_regionkey",
     "ops_percentile": "SELECT event_type, round(quantile_cont(value, 0.9), 6) AS p90, round(quantile_cont(value, 0.5), 6) AS p50 FROM events GROUP BY event_type",
+    "ops_cross": "SELECT s_suppkey, r_regionkey FROM supplier, region",
+    "ops_limit_offset": "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 50 OFFSET 100",
+    "ops_lateral_topk": "SELECT o_custkey, o_orderkey AS l_orderkey, score FROM orders, LATERAL (SELECT (sum(l_linenumber) * 1000000 + l_suppkey)::BIGINT AS score FROM lineitem WHERE l_orderkey = o_orderkey GROUP BY l_suppkey ORDER BY score DESC LIMIT 2)",
+    "ops_unpivot": "SELECT c_custkey, unnest(['name', 'segment']) AS part, unnest([length(c_name), length(c_mktsegment)]) AS n FROM customer",
+    "ops_weighted_quantile": "SELECT l_returnflag, min(v) FILTER (c >= 0.9::DOUBLE * t) AS l_quantity FROM (SELECT l_returnflag, l_quantity AS v, sum(l_linenumber) OVER (PARTITION BY l_returnflag ORDER BY l_quantity) AS c, sum(l_linenumber) OVER (PARTITION BY l_returnflag) AS t FROM lineitem) GROUP BY l_returnflag",
     "ops_histogram": "SELECT floor(p_size / 5.0)::BIGINT + 1 AS bin, count(*) AS n FROM part GROUP BY ALL",
 }

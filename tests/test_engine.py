@@ -310,6 +310,52 @@ def test_windows_drop_redelivered_rows(spark):
     assert [float(r.w) for r in key_weights(df, "k", "ts", event_id="id").collect()] == [2.0]
 
 
+def test_relational_edges(spark):
+    schema = "g string, v double, w int"
+    df = spark.createDataFrame([("a", 1.0, 1), ("a", 2.0, 8), ("a", 2.0, 0), ("a", 9.0, 1), (None, 5.0, 3), ("b", None, 4), ("b", 7.0, None)], schema)
+    assert sorted(map(tuple, ops.weighted_quantile(df, ["g"], "v", "w", 0.9).collect()), key=str) == [("a", 2.0), (None, 5.0)]
+    assert [r.v for r in ops.weighted_quantile(df, [], "v", "w", 0.95).collect()] == [9.0]
+    assert ops.weighted_quantile(spark.createDataFrame([], schema), ["g"], "v", "w", 0.5).count() == 0
+    assert ops.cross(df, spark.range(3)).count() == 21
+    with pytest.raises(ValueError, match="cross"):
+        ops.cross(df, spark.range(1 << 40))
+    assert [r.w for r in ops.page(df.dropna(), 2, 1, F.col("w").desc()).collect()] == [1, 1] and ops.sort(df, "v", inside=True).count() == 7
+    assert ops.unpivot(df, ["g"], ["v"]).count() == 7
+    assert {r.v for r in ops.lateral_topk(df, spark.createDataFrame([("a",)], "g string"), "g", 1, "v").collect()} == {9.0}
+    many = spark.range(3000).select((F.col("id") % 1000).alias("k"), F.col("id").cast("double").alias("x"))
+    assert abs(ops.sketch(many, "k", "hll").first().value / 1000 - 1) < 0.05 and ops.sketch(many, "k", "theta").first().value == 1000
+    assert abs(ops.sketch(many, "x", "kll").first().value - 1500) < 100
+    top = ops.sketch(many.select(F.when(F.col("k") < 900, 7).otherwise(F.col("k")).alias("k")), "k", "top").collect()
+    assert (top[0].item, top[0].n) == (7, 2700)
+
+
+def test_stream_joins(spark, tmp_path):
+    from geojoin.streaming import joins
+
+    schema = "id long, u long, ts string"
+    waves = [[(1, 1, "2024-01-01 10:00:00"), (2, 1, "2024-01-01 10:30:00"), (None, None, None)], [(3, 1, "2024-01-01 20:00:00")], [(4, 1, "2024-01-01 10:59:00"), (5, 1, "2024-01-01 20:10:00")]]
+    out, state, source = (f"file://{tmp_path}/{x}" for x in ("out", "state", "in"))
+    for wave in waves:  # one micro-batch each: the first row of the last one comes far too late
+        spark.createDataFrame(wave, schema).coalesce(1).write.mode("append").parquet(source)
+        s = io.stream(spark, source, schema)
+        pairs = joins.within(s, s, "u", "ts", 3600, "1 hour").filter("id < then_id").select("id", "then_id")
+        pairs.writeStream.format("parquet").option("path", out).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+    assert sorted(map(tuple, spark.read.parquet(out).collect())) == [(1, 2), (3, 5)]
+    df = spark.createDataFrame([r for w in waves for r in w], schema)
+    assert sorted((r.id, r.then_id) for r in joins.within(df, df, "u", "ts", 3600).filter("id < then_id").collect()) == [(1, 2), (1, 4), (2, 4), (3, 5)]
+    table = spark.createDataFrame([(1, "x")], "uu long, n string")
+    assert joins.with_table(df, table, "u", "uu").count() == 5
+
+
+def test_sinks(spark, tmp_path):
+    df = spark.range(20).select("id", (F.col("id") % 3).alias("part"))
+    io.save(df, f"file://{tmp_path}/parts", ["part"], "zstd")
+    assert spark.read.parquet(f"file://{tmp_path}/parts").filter("part = 1").count() == 7
+    io.save_bucketed(df, "sink_buckets", ["id"], 4)
+    held = io.table(spark, "sink_buckets")
+    assert held.count() == 20 and "Exchange" not in held.groupBy("id").count()._jdf.queryExecution().executedPlan().toString()
+
+
 def test_sql_functions(spark):
     from geojoin.functions.sql import register
 
@@ -317,6 +363,8 @@ def test_sql_functions(spark):
     assert spark.sql("SELECT uniform01('42', 'weights', '0')").first()[0] == 0.9784087947536255
     assert spark.sql("SELECT poisson_p(1.0D, 0.5D)").first()[0] == pytest.approx(0.8)
     assert spark.sql("SELECT chi2_pvalue(3.841458820694124D, 1)").first()[0] == pytest.approx(0.05)
+    rows = "VALUES (1.0D, 1.0D), (2.0D, 8.0D), (9.0D, 1.0D), (NULL, 5.0D) AS t(v, w)"
+    assert spark.sql(f"SELECT weighted_quantile(v, w, 0.9D) FROM {rows}").first()[0] == 2.0
     got = spark.sql("SELECT * FROM allocate_sites(100, '[3.0, 1.0]', '[[0.5, 1.0], [0.5, 1.0]]', '[0.5, 0.5]', 0.1D)").collect()
     assert [r.theta for r in got] == [0.75, 0.25]
 
