@@ -322,10 +322,13 @@ def keep_good(docs: DataFrame, model: Model) -> DataFrame:
     """The kept documents, all columns as they were: Python gets the texts and gives verdicts back, rows stay where they are."""
     ship = docs.sparkSession.sparkContext.broadcast(model)
 
-    @F.arrow_udf("boolean")
-    def kept(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
+    def run(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
         m, vocab = ship.value, Vocabulary()
         for column in columns:
             yield pa.array([_judge(text, m, vocab)[-1] for text in array_texts(column)], pa.bool_())
 
+    @F.arrow_udf("boolean")
+    def kept(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        yield from tidy(run)(columns)
+
     return docs.filter(kept(F.col("text")))
