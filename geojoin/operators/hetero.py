@@ -55,6 +55,21 @@ def site_cdfs(rows: DataFrame, col: str, grid: list[float], mass: Column | None
     return full.select("site", "x", (F.sum(F.coalesce("m", F.lit(0.0))).over(run) / F.col("total")).alias("f"))
 
 
+def site_cdfs_sketch(rows: DataFrame, col: str, grid: list[float], k: int = 400) -> DataFrame:
+    """As ``site_cdfs``, each row counted once, from one quantile sketch per site: what is shuffled is a few kilobytes a task and site."""
+    sketches = rows.groupBy("site").agg(F.kll_sketch_agg_double(F.col(col).cast("double"), k).alias("sketch"))
+    ranks = (F.struct(F.lit(float(x)).alias("x"), F.kll_sketch_get_rank_double("sketch", F.lit(float(x))).alias("f")) for x in grid)
+    return sketches.select("site", F.explode(F.array(*ranks)).alias("p")).select("site", "p.x", "p.f")
+
+
+def prefetched_mass(buffer: DataFrame, requests: DataFrame, site_keys: DataFrame) -> DataFrame:
+    """Draws made ahead whose key is asked for, with ``mass``: the requests for the key over its weight at the site. Draws were made by
+    weight, so their masses stand for those of all rows of the asked keys, and no row is read again."""
+    held = site_keys.select("site", "k", F.col("w").cast("double").alias("ws"))
+    near = buffer.join(requests.select("k", "n"), "k").join(held, ["site", "k"])
+    return near.withColumn("mass", F.col("n") / F.col("ws"))
+
+
 def collect_cdfs(cdfs: DataFrame, sites: int, points: int) -> np.ndarray:
     """sites x points; a site without rows has the zero function."""
     out = np.zeros((sites, points))

@@ -251,6 +251,19 @@ def _theta_query(mode: str):
     return query
 
 
+def cdf_sources_q4(spark, sf):
+    """Greatest distance, at each site, of the distribution from draws made ahead and from sketches to the one from all rows."""
+    w = _exact_weights(spark, sf, "q4")
+    requests = collect.draw_first(w, SIZE, SEED).groupBy(F.col("ok").alias("k")).agg(F.count("*").alias("n"))
+    buffer = prefetch.speculate(w.rows[1], SIZE, ["l_quantity"], SEED, "ahead1")
+    full = optimized.distribution(w, 1, requests, GRID).withColumnRenamed("f", "f_full")
+    parts = []
+    for source in ("prefetched", "kll"):
+        both = optimized.distribution(w, 1, requests, GRID, source, buffer).join(full, ["site", "x"])
+        parts.append(both.groupBy(F.lit(source).alias("source"), "site").agg(F.round(F.max(F.abs(F.col("f") - F.col("f_full"))), 9).alias("gap")))
+    return parts[0].union(parts[1])
+
+
 def _buffer(spark, sf):
     w = _exact_weights(spark, sf)
     return w, prefetch.speculate(w.rows[1], 200, [], SEED, "ahead1")
@@ -725,7 +738,7 @@ QUERIES = {
     "eps_zero_equals_exact": eps_zero_equals_exact, "approx_weights_q2": approx_weights_q2, "countmin_weights_q1": countmin_weights_q1,
     **{f"approx_sample_{q}": _sample_query(q, eps=EPS) for q in ("q1", "q3", "q4")},
     **{f"tilted_sample_{q}": _sample_query(q, eps=EPS, theta=True) for q in ("q1", "q4")},
-    "latency_optimal": latency_optimal, "makespan": makespan, "site_cdf_q4": site_cdf_q4, "cdf_gap_q4": cdf_gap_q4, "ks_matrix_q4": ks_matrix_q4,
+    "latency_optimal": latency_optimal, "makespan": makespan, "site_cdf_q4": site_cdf_q4, "cdf_gap_q4": cdf_gap_q4, "ks_matrix_q4": ks_matrix_q4, "cdf_sources_q4": cdf_sources_q4,
     "max_shift_fig3": max_shift_fig3, "allocate_q4": allocate_q4, "apply_theta_tilt": _theta_query("tilt"), "apply_theta_restrict": _theta_query("restrict"),
     "prefetch_buffer_q1": prefetch_buffer_q1, "prefetch_served_q1": prefetch_served_q1, "prefetch_shortfall_q1": prefetch_shortfall_q1,
     "prefetch_stats_q1": prefetch_stats_q1, "bandwidth_estimate": bandwidth_estimate, "pipeline_schedule": pipeline_schedule, "method_choice": method_choice,

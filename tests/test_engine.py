@@ -146,6 +146,25 @@ def test_theta_moves_requests_not_counts(spark):
     assert {(r.site, r.k): r.w for r in same.collect()} == {(0, "k"): 5.0, (1, "k"): 15.0, (1, "only"): 2.0}
 
 
+def test_distributions_from_scan_buffer_and_sketch(spark, tiny):
+    c = chain(spark, tiny, "q4")
+    w = weights.backward_pass(c)
+    requests = collect.draw_first(w, 2000, 3).groupBy(F.col("ok").alias("k")).agg(F.count("*").alias("n"))
+    buffer, grid = prefetch.speculate(w.rows[1], 2000, ["l_quantity"], 3), [10.0, 20.0, 30.0, 40.0, 50.0]
+    f = {x: {(r.site, r.x): r.f for r in optimized.distribution(w, 1, requests, grid, x, buffer).collect()} for x in ("full", "prefetched", "kll")}
+    own = w.rows[1].withColumnRenamed("ik", "k").join(requests, "k", "left_semi").groupBy("site").agg(*[F.avg((F.col("l_quantity") <= x).cast("int")).alias(str(int(x))) for x in grid])
+    plain = {(r.site, x): r[str(int(x))] for r in own.collect() for x in grid}
+    assert set(f["full"]) == set(f["prefetched"]) == set(f["kll"]) == set(plain) and all(f["full"][s, 50.0] == pytest.approx(1) for s in range(4))
+    assert max(abs(f["prefetched"][at] - f["full"][at]) for at in plain) < 0.12 and max(abs(f["kll"][at] - plain[at]) for at in plain) < 0.03
+    with pytest.raises(ValueError, match="kll"):
+        optimized.distribution(w, 1, requests, grid, "x")
+    for source in ("prefetched", "kll"):
+        assert optimized.sample(c, 200, delta=0.02, source=source, weights=w).sample.count() == 200
+    none = optimized.shares(w, REGIONS, 200, 0.02, source="prefetched", buffers={1: buffer.limit(0)})  # no draws ahead: rows are read
+    full = optimized.shares(w, REGIONS, 200, 0.02)
+    assert sorted(map(tuple, none(1, requests)(w.sites[1]).collect())) == sorted(map(tuple, full(1, requests)(w.sites[1]).collect()))
+
+
 def test_prefetched_draws_are_used_once(spark, tiny):
     w = weights.backward_pass(chain(spark, tiny, "q1"))
     buffer = prefetch.speculate(w.rows[1], 150, [], 7)
