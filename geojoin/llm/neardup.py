@@ -36,6 +36,8 @@ from .common import array_texts, has_bit, hash_bit, lower_space_words, membershi
 _MIX = np.random.default_rng(71).integers(1, 2**63, size=16, dtype=np.uint64) | np.uint64(1)
 #: A shingle is rare if so many open nodes have it at most.
 RARE = 8
+#: So many links between components are merged in one task.
+FEW = 200_000
 #: Hubs of a bucket in the first turn; four times as many in every further one.
 HUBS = 4
 #: Turns whose hubs are the nodes with the fewest rare shingles; later ones take members of the smallest components.
@@ -155,13 +157,40 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return rows.mapInArrow(tidy(run), "a binary, b binary")
 
 
-def components(links: DataFrame, rounds: int = 60) -> DataFrame:
-    """(node, root) of all nodes in links (a, b): each round a node takes its least neighbour's name, then equal names are merged."""
+def _merged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(v, m) of all nodes in the links (a, b) of one task: union by least name, with halved paths."""
+    up: dict[bytes, bytes] = {}
+
+    def top(x: bytes) -> bytes:
+        while (y := up.setdefault(x, x)) != x:
+            up[x] = x = up[y]
+        return x
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            a, b = top(a), top(b)
+            up[max(a, b)] = min(a, b)
+    names = list(up)
+    for k in range(0, len(names), 10_000):
+        part = names[k : k + 10_000]
+        yield pa.RecordBatch.from_arrays([pa.array(part, pa.binary()), pa.array(map(top, part), pa.binary())], names=["v", "m"])
+
+
+def components(links: DataFrame, rounds: int = 60, few: int = FEW) -> DataFrame:
+    """(node, root) of all nodes in links (a, b): each round a node takes its least neighbour's name, then equal names are merged. Once ``few``
+    links are left between different names, one task merges these."""
     edges = settle(links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).filter("a <> b").distinct(), "edges")
-    roots = settle(edges.select(F.col("a").alias("node")).union(edges.select("b")).distinct().withColumn("root", F.col("node")), "roots")
+    roots = None
     for _ in range(rounds):
-        if edges.isEmpty():
-            return roots
+        left = edges.count()
+        if left <= few:
+            last = settle(edges.coalesce(1).mapInArrow(tidy(_merged), "v binary, m binary"), "merged").withColumnsRenamed({"v": "node", "m": "root"})
+            if roots is None:
+                return last
+            last = last.select(F.col("node").alias("root"), F.col("root").alias("_last"))
+            return settle(roots.join(last, "root", "left").select("node", F.coalesce("_last", "root").alias("root")), "roots") if left else roots
+        if roots is None:
+            roots = settle(edges.select(F.col("a").alias("node")).union(edges.select("b")).distinct().withColumn("root", F.col("node")), "roots")
         both = edges.union(edges.select("b", "a"))
         step = settle(both.groupBy(F.col("a").alias("v")).agg(F.min("b").alias("m")).select("v", F.least("v", "m").alias("m")), "step")
         jump = step.select(F.col("v").alias("m"), F.col("m").alias("mm"))
@@ -181,15 +210,15 @@ def _open(rows: DataFrame, roots: DataFrame) -> DataFrame:
 
 
 def _profiles(open_: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """(node, n, root, own, lead) of the open nodes: how many of a node's shingles are rare, that is in ``RARE`` open nodes at most, and
-    those of its first ``n - least overlap + 1`` shingles, rarest first, that are rare and not its alone."""
-    nodes = settle(open_.select("node", "n", "root").distinct(), "open_nodes")
+    """(node, n, root, keys, own, lead) of the open nodes: how many of a node's shingles are rare, that is in ``RARE`` open nodes at most, and
+    those of its first ``n - least overlap + 1`` shingles, rarest first, that are rare and not its alone; ``keys`` are its open buckets."""
+    nodes = settle(open_.groupBy("node", "n", "root").agg(F.collect_list("key").alias("keys")), "open_nodes")
     tokens = nodes.select("node").join(sets, "node").select("node", F.explode("set").alias("t"))
     rare = settle(tokens.groupBy("t").agg(F.count("*").alias("c")).filter(F.col("c") <= RARE), "rare")
     first = F.col("n") - F.ceil(F.col("n") * F.lit(percent) / 100) + 1
     held = tokens.join(rare, "t").groupBy("node").agg(F.array_sort(F.collect_list(F.struct("c", "t"))).alias("x"))  # by a set's size at most
     lead = F.transform(F.filter(F.slice("x", F.lit(1), F.greatest(first, F.lit(1)).cast("int")), lambda y: y["c"] > 1), lambda y: y["t"])
-    out = nodes.join(held, "node", "left").select("node", "n", "root", F.coalesce(F.size("x"), F.lit(0)).alias("own"), F.coalesce(lead, F.array().cast("array<long>")).alias("lead"))
+    out = nodes.join(held, "node", "left").select("node", "n", "root", "keys", F.coalesce(F.size("x"), F.lit(0)).alias("own"), F.coalesce(lead, F.array().cast("array<long>")).alias("lead"))
     return settle(out.withColumn("own", F.greatest("own", F.lit(0))), "profiles")
 
 
@@ -204,11 +233,10 @@ def _by_rare(profiles: DataFrame, percent: int) -> DataFrame:
 def _by_hub(rows: DataFrame, hubs: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b) of buckets' hubs with other nodes there that share no rare shingle and could be similar all the same.
 
-    rows: (key, node, n, root, own); hubs: (key, node). A pair is made in one bucket, the least of those in which it would be.
+    rows: (key, node, n, root, own, keys); hubs: those of them that are hubs. A pair is made in one bucket, the least of those in which it
+    would be.
     """
-    keys = rows.groupBy("node").agg(F.collect_list("key").alias("keys"))
-    own = hubs.groupBy("node").agg(F.collect_list("key").alias("keys"))
-    x, y = rows.join(keys, "node").alias("x"), rows.join(hubs, ["key", "node"], "left_semi").join(own, "node").alias("y")
+    x, y = rows.alias("x"), hubs.withColumn("keys", F.collect_list("key").over(Window.partitionBy("node"))).alias("y")
     u, v = (lambda c: F.col(f"x.{c}")), (lambda c: F.col(f"y.{c}"))
     fits = 100 * F.least(u("n") - u("own"), v("n") - v("own")) >= percent * F.greatest(u("n") + v("own"), v("n") + u("own"))
     once = F.array_min(F.array_intersect("x.keys", "y.keys")) == u("key")
@@ -223,8 +251,9 @@ def _components(docs: DataFrame, percent: int, words_in: int, bands: int, rows:
     nodes = settle(nodes, "nodes")
 
     entries = nodes.select("node", "n", F.explode("keys").alias("key"))
-    full = entries.groupBy("key").agg(F.count("*").alias("c"), F.min(F.struct("node", "n")).alias("hub")).filter("c > 1")
-    members = settle(entries.join(full, "key").select("key", "node", "n", "hub"), "members")
+    bucket = Window.partitionBy("key")  # one shuffle of the entries, where counting and joining would take two
+    full = entries.select("*", F.count("*").over(bucket).alias("c"), F.min(F.struct("node", "n")).over(bucket).alias("hub")).filter("c > 1")
+    members = settle(full.drop("c"), "members")
     near = lambda x, y: 100 * F.least(x, y) >= percent * F.greatest(x, y)  # noqa: E731  no set of another size can be so similar
     star = members.filter((F.col("node") != F.col("hub.node")) & near(F.col("n"), F.col("hub.n")))
     tested = settle(star.select(F.col("hub.node").alias("a"), F.col("node").alias("b")).distinct(), "pairs")
@@ -236,14 +265,14 @@ def _components(docs: DataFrame, percent: int, words_in: int, bands: int, rows:
     while not open_.isEmpty():
         profiles = _profiles(open_, sets, percent)
         kept = profiles.drop("lead").filter(100 * (F.col("n") - F.col("own")) >= percent * F.col("n"))
-        left = settle(open_.select("key", "node").join(kept, "node"), "left")
+        left = settle(kept.select("*", F.explode("keys").alias("key")), "left")
         if turn < CENTRAL:
             sized, order = left, [F.col("own") / F.col("n"), "node"]
         else:  # a bucket ends with one component left
             sized = left.join(left.groupBy("key", "root").agg(F.count("*").alias("size")), ["key", "root"])
             order = ["size", F.col("own") / F.col("n"), "node"]
         rank = F.row_number().over(Window.partitionBy("key").orderBy(*order))
-        hubs = settle(sized.withColumn("rank", rank).filter(F.col("rank") <= HUBS * 4**turn).select("key", "node"), "hubs")
+        hubs = settle(sized.withColumn("rank", rank).filter(F.col("rank") <= HUBS * 4**turn).select(*left.columns), "hubs")
         pairs = _by_rare(profiles, percent).union(_by_hub(left, hubs, percent)).distinct()
         pairs = settle(pairs.join(tested, ["a", "b"], "left_anti"), "pairs")
         if not pairs.isEmpty():
