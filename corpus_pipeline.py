@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from functools import wraps
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from geojoin.llm import decontamination, mixing, neardup, quality, token_files
-from geojoin.llm.common import settle, shared_dir
+from geojoin.llm.common import bound_batches, settle, shared_dir
 
+Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 #: No SQL: the quality verdict and the token ids can't be had in it. tests/llm holds run() against brute force, stage by stage.
 ORACLE_SQL = None
 
@@ -43,12 +47,21 @@ def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return token_files.read_back(spark, folder)
 
 
+def _bounded(stage: Stage) -> Stage:
+    @wraps(stage)
+    def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        bound_batches(spark)
+        return stage(spark, docs, sf_dir)
+
+    return run_stage
+
+
 STAGES = [
-    ("quality rules", good_quality),
-    ("MinHash near-dedup", one_of_each),
-    ("benchmark decontamination", without_benchmark),
-    ("mixing sources to target weights", mixed),
-    ("token-ID output", tokens),
+    ("quality rules", _bounded(good_quality)),
+    ("MinHash near-dedup", _bounded(one_of_each)),
+    ("benchmark decontamination", _bounded(without_benchmark)),
+    ("mixing sources to target weights", _bounded(mixed)),
+    ("token-ID output", _bounded(tokens)),
 ]
 
 

@@ -7,11 +7,12 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 from geojoin.llm import chat, decontamination, html_text, licenses, mixing, neardup, quality, repeats, secrets, token_files
-from geojoin.llm.common import shared_dir
+from geojoin.llm.common import bound_batches, shared_dir
 
 _tokenizer_assets = pytest.importorskip("geojoin._tokenizer_assets")
 SCHEMA = "doc_id long, text string"
@@ -661,3 +662,25 @@ def test_components_take_few_jobs_and_agree(spark):
     spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
     assert one == many and {r for _, r in one} == {name(0), name(100), name(200)} and len(one) == 83
     assert jobs <= 8 < more
+
+
+def test_batches_of_the_pipeline_are_bounded_by_bytes(spark):
+    import corpus_pipeline
+
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(key)
+    try:
+        df = spark.range(4000, numPartitions=1).select("id", F.repeat(F.lit("x"), 2500).alias("text"))
+        corpus_pipeline._bounded(lambda spark, docs, sf_dir: docs)(spark, df, "")
+
+        def sizes(batches):
+            for b in batches:
+                yield pa.RecordBatch.from_pydict({"n": [b.nbytes]})
+
+        got = [r["n"] for r in df.mapInArrow(sizes, "n long").collect()]
+        assert len(got) >= 2 and max(got) < 5 << 20
+        spark.conf.set(key, "1000")
+        bound_batches(spark)
+        assert int(spark.conf.get(key).removesuffix("b")) == 1000
+    finally:
+        spark.conf.set(key, before)
