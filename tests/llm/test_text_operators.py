@@ -11,7 +11,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from geojoin.llm import chat, decontamination, html_text, licenses, mixing, neardup, quality, repeats, secrets, token_files
+from geojoin.llm import chat, decontamination, html_text, licenses, mixing, neardup, quality, queries, repeats, secrets, token_files
 from geojoin.llm.common import bound_batches, shared_dir
 
 _tokenizer_assets = pytest.importorskip("geojoin._tokenizer_assets")
@@ -546,6 +546,20 @@ def test_repeats(spark, monkeypatch, length, gram, block, many):
     assert repeats.remove_repeats(df.limit(0), length, gram).count() == 0
 
 
+def test_repeats_query_on_planted_passages(spark, tmp_path):
+    """A passage of over 50 words goes if it has 400 bytes; ``n_bytes`` is the text's length, removed or not, and in bytes, not characters."""
+    rng = random.Random(5)
+    prose = lambda n, size: " ".join("".join(rng.choice("abcdefghijklmnopé") for _ in range(size)) for _ in range(n))
+    short, long = prose(55, 5), prose(60, 9)
+    rows = [(i, f"{prose(30, 7)} {('', short, long)[i % 3]} {prose(30, 7)}") for i in range(12)]
+    assert len(short.encode()) < 390 and len(long.encode()) > 400
+    spark.createDataFrame(rows, SCHEMA).write.parquet(str(tmp_path / "documents.parquet"))
+    got = queries.op10_repeated_bytes(spark, str(tmp_path)).collect()
+    assert Counter(tuple(r) for r in got) == brute_repeats(rows, 400)
+    assert {r.doc_id for r in got if r.n_removed} == {i for i, _ in rows if i % 3 == 2}
+    assert {r.doc_id: r.n_bytes for r in got} == {i: len(t.encode()) for i, t in rows}
+
+
 def test_repeats_across_chunks(monkeypatch):
     monkeypatch.setattr(repeats, "CHUNK", 512)
     text = random.Random(1).randbytes(3000)
