@@ -560,6 +560,21 @@ def test_repeats_query_on_planted_passages(spark, tmp_path):
     assert {r.doc_id: r.n_bytes for r in got} == {i: len(t.encode()) for i, t in rows}
 
 
+def test_repeats_of_one_phrase_are_one_candidate(spark):
+    """A text of one phrase over and over has a run for each time; they must not meet as single rows of one class in one task."""
+    rng = random.Random(6)
+    noise = lambda n: "".join(rng.choice("abcdefgh é") for _ in range(n))
+    phrase = noise(30)
+    rows = [(1, phrase * 40), (2, noise(90) + phrase * 30 + noise(90) + phrase * 20), (3, noise(200)), (4, "x" * 500), (5, None), (6, phrase * 2)]
+    df = spark.createDataFrame(rows, SCHEMA).repartition(2)
+    prints = repeats._prints(df, 40, 10)
+    keys = prints.select(F.explode("key").alias("key")).groupBy("key").count().filter("count > 1").select("key")
+    found = repeats._candidates(prints, keys, 40).collect()
+    assert len({(bytes(r.tkey), r.key, r.d1, r.d2) for r in found}) == len(found) < 20 < 500 < sum(r.n for r in found)
+    got = repeats.remove_repeats(df, 40, 10).collect()
+    assert Counter(tuple(r) for r in got) == brute_repeats(rows, 40)
+
+
 def test_repeats_across_chunks(monkeypatch):
     monkeypatch.setattr(repeats, "CHUNK", 512)
     text = random.Random(1).randbytes(3000)
